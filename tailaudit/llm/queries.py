@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, cotrain, debruijn, decontam, pii, rules, simhash, toxicity
+from . import bpe, chat, cotrain, debruijn, decontam, pii, rules, simhash, suffixes, toxicity
 from .common import read
 
 
@@ -45,6 +45,10 @@ FROM coded GROUP BY conv_id
 """
 
 
+def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.remove_repeats(read(spark, sf_dir, "documents")).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents")
     learned = rules.learn(docs, read(spark, sf_dir, "labels"))
@@ -107,6 +111,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_decontamination": op6_decontamination,
     "op7_pii_surrogates": op7_pii_surrogates,
     "op8_chat_formatting": op8_chat_formatting,
+    "op9_suffix_dedup": op9_suffix_dedup,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES: dict[str, str] = {"op2_substring_dedup": OP2_SQL, "op8_chat_formatting": OP8_SQL}
