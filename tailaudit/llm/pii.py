@@ -21,17 +21,27 @@ from .common import cut, row_key
 
 # The entity patterns, in order of precedence; runs are bounded so that no text is scanned twice over.
 PATTERNS = {
-    "secret": r"(?i:\b(?:password|passwd|pwd|secret|token|api[_-]?key))\s{0,3}[=:]\s{0,3}[\"']?[A-Za-z0-9_\-./+]{6,128}",
-    "access_key": r"\b(?:AKIA|ASIA)[A-Z0-9]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36}\b|\bsk-[A-Za-z0-9]{20,64}\b",
-    "email": r"(?<![\p{L}\p{N}._%+\-])[\p{L}\p{N}._%+\-]{1,64}@(?:[\p{L}\p{N}\-]{1,63}\.){1,8}[\p{L}]{2,24}",
-    "iban": r"\b[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b",
-    "ip": r"(?<![\d.])(?:25[0-5]|2[0-4]\d|1?\d?\d)(?:\.(?:25[0-5]|2[0-4]\d|1?\d?\d)){3}(?![\d.]\d)",
-    "card": r"(?<!\d)\d(?:[ \-]?\d){12,18}(?!\d)",
-    "ssn": r"(?<!\d)\d{3}-\d{2}-\d{4}(?!\d)",
-    "phone": r"(?<![\d\w])\+?(?:\d{1,3}[ .\-])?(?:\(\d{2,4}\)[ .\-]?|\d{2,4}[ .\-])\d{3,4}[ .\-]?\d{3,4}(?!\d)",
-    "name": r"\b(?:Mr|Mrs|Ms|Miss|Herr|Frau|Mme|Monsieur|Madame|Sr|Sra|Señor|Señora)\.? \p{Lu}[\p{L}'\-]{1,30}(?: \p{Lu}[\p{L}'\-]{1,30}){0,2}",
+    "secret": r"(?i:password|passwd|pwd|secret|token|api[_-]?key)\s{0,3}[=:]\s{0,3}[\"']?[A-Za-z0-9_\-./+]{6,128}",
+    "access_key": r"(?:AKIA|ASIA)[A-Z0-9]{16}\b|gh[pousr]_[A-Za-z0-9]{36}\b|sk-[A-Za-z0-9]{20,64}\b",
+    "email": r"[\p{L}\p{N}._%+\-]{1,64}@(?:[\p{L}\p{N}\-]{1,63}\.){1,8}[\p{L}]{2,24}",
+    "iban": r"[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b",
+    "ip": r"(?:25[0-5]|2[0-4]\d|1?\d?\d)(?:\.(?:25[0-5]|2[0-4]\d|1?\d?\d)){3}(?![\d.]\d)",
+    "card": r"\d(?:[ \-]?\d){12,18}(?!\d)",
+    "ssn": r"\d{3}-\d{2}-\d{4}(?!\d)",
+    "phone": r"\+?(?:\d{1,3}[ .\-])?(?:\(\d{2,4}\)[ .\-]?|\d{2,4}[ .\-])\d{3,4}[ .\-]?\d{3,4}(?!\d)",
+    "name": r"(?:Mrs|Mr|Ms|Miss|Herr|Frau|Mme|Monsieur|Madame|Sra|Sr|Señora|Señor)\.? \p{Lu}[\p{L}'\-]{1,30}(?: \p{Lu}[\p{L}'\-]{1,30}){0,2}",
 }
-PATTERN = "|".join(f"(?:{p})" for p in PATTERNS.values())
+#: Entities start where no letter, digit or underscore stands before, so the alternatives are tried at word starts only.
+PATTERN = r"(?<![\p{L}\p{N}_])(?:" + "|".join(f"(?:{p})" for p in PATTERNS.values()) + ")"
+#: Every pattern's match holds one of these characters or strings.
+HINT = r"[0-9@=:]|(?=[AMHFSgs])(?:AKIA|ASIA|sk-|gh[pousr]_|(?:Mrs?|Ms|Miss|Herr|Frau|Mme|Monsieur|Madame|Sra?|Señora?)\.? \p{Lu})"
+
+
+def may_hold(text: Column) -> Column:
+    """Whether a text can hold an entity at all; cheaper than the patterns."""
+    return F.coalesce(F.regexp_like(text, F.lit(HINT)), F.lit(False))
+
+
 # Honorifics by gender and given names by gender, Latin script.
 FEMALE = r"^(?:Mrs|Ms|Miss|Frau|Mme|Madame|Sra|Señora)\b"
 GIVEN = {True: "Anna Clara Elena Ines Julia Laura Maria Nora Paula Rosa Sofia Vera".split(), False: "Adam Bruno David Erik Felix Hugo Ivan Jonas Karl Leon Martin Oskar".split()}
@@ -103,7 +113,8 @@ def resolved(entities: DataFrame, key: str, rounds: int = 20) -> DataFrame:
 def replace(docs: DataFrame, text: str = "text", key: str = "tailaudit", out: str = "text_surrogate") -> DataFrame:
     """Adds the text with surrogates (`out`; it may be `text` itself) and `entities` array<struct<kind, surrogate>> in order."""
     own = [c for c in docs.columns if c == text or c.lower() not in {out.lower(), "entities"}]
-    found = F.coalesce(F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0)), F.array().cast("array<string>"))
+    none = F.array().cast("array<string>")
+    found = F.when(may_hold(F.col(text)), F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0))).otherwise(none)
     scan = docs.select(*own).withColumn("_found", found)
     entity_list = T._parse_datatype_string("array<struct<kind:string,surrogate:string>>")
     plain = scan.where(F.size("_found") == 0).withColumns({out: F.col(text), "entities": F.array().cast(entity_list)}).drop("_found")
