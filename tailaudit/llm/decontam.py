@@ -30,16 +30,18 @@ from .common import in_arrow
 K1, B = 1.2, 0.75
 POSTINGS = 64
 BLOCK_ITEMS = 20_000
-WORD = re.compile(r"\w+")
+#: ASCII bytes that are no letters or digits separate words.
+SEPARATORS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 SENTENCE = re.compile(r"(?<=[.!?:])\s+|\n+")
 END = 1 << 60
 
 
-def terms(text: str | None) -> list[str]:
-    return WORD.findall((text or "").lower())
+def terms(text: str | None) -> list[bytes]:
+    """Lower-case words as UTF-8, cut at ASCII marks and white space."""
+    return (text or "").lower().encode().translate(SEPARATORS).split()
 
 
-def question_answer(text: str) -> tuple[list[str], list[str]]:
+def question_answer(text: str) -> tuple[list[bytes], list[bytes]]:
     """The words of all sentences but the last, and of the last; a single sentence is question and answer."""
     parts = [p for p in (terms(s) for s in SENTENCE.split(text)) if p]
     if len(parts) < 2:
@@ -47,7 +49,7 @@ def question_answer(text: str) -> tuple[list[str], list[str]]:
     return [w for p in parts[:-1] for w in p], parts[-1]
 
 
-def grams(words: list[str], n: int) -> set[tuple[str, ...]]:
+def grams(words: list[bytes], n: int) -> set[tuple[bytes, ...]]:
     return {tuple(words[i : i + n]) for i in range(len(words) - n + 1)}
 
 
@@ -65,8 +67,8 @@ class Index:
         mean = sum(sizes) / max(1, len(sizes))
         df = Counter(w for b in bags for w in b)
         idf = {w: math.log(1 + (len(bags) - n + 0.5) / (n + 0.5)) for w, n in df.items()}
-        found: dict[str, list[tuple[int, float]]] = {w: [] for w in df}
-        self.essential: set[str] = set()
+        found: dict[bytes, list[tuple[int, float]]] = {w: [] for w in df}
+        self.essential: set[bytes] = set()
         for at, (bag, size) in enumerate(zip(bags, sizes, strict=True)):
             own = {w: idf[w] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size / mean)) for w, tf in bag.items()}
             total = sum(own.values())
@@ -80,7 +82,7 @@ class Index:
         self.impacts = {w: np.array([s for _, s in p]) for w, p in found.items()}
         self.lists = {w: ([i for i, _ in p], [s for _, s in p], [max(s for _, s in p[k : k + POSTINGS]) for k in range(0, len(p), POSTINGS)], max(s for _, s in p)) for w, p in found.items()}
 
-    def possible(self, words: set[str]) -> bool:
+    def possible(self, words: set[bytes]) -> bool:
         """Whether a text with these words can hold a passage above the threshold."""
         if self.essential.isdisjoint(words):
             return False
@@ -88,7 +90,7 @@ class Index:
         sums = np.bincount(np.concatenate([self.items[w] for w in hits]), np.concatenate([self.impacts[w] for w in hits]), minlength=len(self.ids))
         return bool(sums.max() >= self.threshold - 1e-9)
 
-    def search(self, words: set[str]) -> list[tuple[int, float]]:
+    def search(self, words: set[bytes]) -> list[tuple[int, float]]:
         """Block-max WAND: all items whose score for this set of words reaches the threshold."""
         least = self.threshold - 1e-9
         cursors = [[p[0][0], 0, p] for w in words if (p := self.lists.get(w))]  # current item, place, postings
@@ -153,7 +155,7 @@ class Index:
         for at in sorted(best):
             yield self.ids[at], *best[at]
 
-    def verify(self, at: int, passage: list[str], n: int) -> tuple[float, float]:
+    def verify(self, at: int, passage: list[bytes], n: int) -> tuple[float, float]:
         shares = []
         for part in question_answer(self.texts[at]):
             k = max(1, min(n, len(part)))

@@ -186,7 +186,7 @@ def test_block_max_wand_equals_exhaustive_scores(monkeypatch):
     items = [(i, " ".join(draw.choice("abcdefghijklmnop") for _ in range(draw.randint(3, 9)))) for i in range(80)]
     index = decontam.Index(items, 0.5)
     for _ in range(200):
-        words = set(draw.sample("abcdefghijklmnopqrs", draw.randint(1, 8)))
+        words = {c.encode() for c in draw.sample("abcdefghijklmnopqrs", draw.randint(1, 8))}
         full = {}
         for w in words & set(index.items):
             for i, s in zip(index.items[w], index.impacts[w], strict=True):
