@@ -30,8 +30,9 @@ def fit(tokens: DataFrame, train: str = "is_member") -> DataFrame:
     one = two.groupBy("tok").agg(F.sum("c2").alias("c1"))
     after2 = grams.groupBy("h2", "h1").agg(F.sum("c3").alias("d2"))
     after1 = two.groupBy("h1").agg(F.sum("c2").alias("d1"))
-    whole = one.agg(F.sum("c1").alias("total"), F.sum(F.when(F.col("c1") > 0, 1).otherwise(0)).alias("vocab"))
-    return grams.join(two, ["h1", "tok"]).join(one, "tok").join(after2, ["h2", "h1"]).join(after1, "h1").crossJoin(F.broadcast(whole))
+    whole = one.agg(F.struct(F.sum("c1").alias("total"), F.sum(F.when(F.col("c1") > 0, 1).otherwise(0)).alias("vocab")).alias("w")).scalar()
+    joined = grams.join(two, ["h1", "tok"]).join(one, "tok").join(after2, ["h2", "h1"]).join(after1, "h1")
+    return joined.withColumn("w", whole).withColumns({"total": F.col("w.total"), "vocab": F.col("w.vocab")}).drop("w")
 
 
 def score(tokens: DataFrame, model: DataFrame, keep: str = "off > 0") -> DataFrame:

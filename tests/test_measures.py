@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import random
+import re
 
 import pytest
 from pyspark.sql import functions as F
@@ -127,7 +128,7 @@ def test_model_is_a_distribution_and_chunks_reset(spark):
 
 
 def test_pareto_moments(spark):
-    rows = _scored(spark, [30.0], [0.0] * 90 + [10 + x for x in (0.1, 0.2, 0.4, 0.7, 1.0, 1.3, 2.0, 3.0, 4.0, 5.0)])
+    rows = _scored(spark, [30.0], [-math.log(1 - (i + 0.5) / 100) for i in range(100)])
     f = evt.fit(rows, 0.9).first()
     assert not f["unstable"] and f["n_exc"] == 10
     assert evt.score(rows, 0.9).orderBy(F.desc("score")).first()["is_member"]
@@ -159,7 +160,9 @@ def test_gray_box_guard_and_dump(spark):
 def test_plans(spark):
     t = tokens_of(spark, SF, "documents")
     plan = tail.top_k(ngram.score(t, ngram.fit(t), "off > 0 AND " + tail.STRUCT))._jdf.queryExecution().toString()
-    assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan and "ReadSchema: struct<doc_id:bigint,text:string,source:string>" in plan
+    schemas = re.findall(r"ReadSchema: (\S+)", plan)
+    assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan
+    assert schemas and not any("n_chars" in s or "lang" in s for s in schemas)
 
 
 def test_split_shares():
