@@ -232,7 +232,8 @@ def remove_repeats(docs: DataFrame, text: str = "text", window: int = WINDOW) ->
     warm = blocks.select("key", F.expr("filter(blocks, b -> b.state <> 0 AND b.hot)").alias("blocks")).where("size(blocks) > 0")
     texts = repeats.compressed(docs, text).join(warm, "key").select("key", "packed", "blocks")
     hot = repeats.confirmed(in_arrow(texts, repeats.WINDOWS, expand, 1 << 20))
-    places = cut(cold.unionByName(hot.select("key", F.explode("places").alias("at"))).groupBy("key").agg(F.collect_list("at").alias("places")))
+    cold = cold.groupBy("key").agg(F.collect_list("at").alias("places"))
+    places = cut(cold.unionByName(hot).groupBy("key").agg(F.flatten(F.collect_list("places")).alias("places")))
     drop_cut(hot)
     repeats.release(docs.sparkSession)
 
