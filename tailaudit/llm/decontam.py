@@ -4,8 +4,8 @@ The items, in blocks of at most BLOCK_ITEMS (a proven bound of what is broadcast
 normalised by each item's score for its own text, so that one threshold in (0, 1] fits all items. Every
 training text is cut into overlapping passages, each twice as long as the block's longest item, so any copy of
 an item lies whole in one of them; each passage is a query and all items above the threshold are retrieved. A
-text none of whose words is essential (items cannot pass without one) or whose whole score stays below the
-threshold is skipped without loss. A retrieved item counts if its question and its answer (last sentence) both
+text none of whose words is essential (items cannot pass without one) is skipped without loss, and so are, for
+all passages of a text, the items for which even the whole text stays below the threshold. A retrieved item counts if its question and its answer (last sentence) both
 share at least `overlap` of their word n-grams with the passage.
 
 Defined results: null or blank texts and items match nothing; repeated rows each give their rows; an empty
@@ -69,9 +69,11 @@ class Index:
         idf = {w: math.log(1 + (len(bags) - n + 0.5) / (n + 0.5)) for w, n in df.items()}
         found: dict[bytes, list[tuple[int, float]]] = {w: [] for w in df}
         self.essential: set[bytes] = set()
+        self.own: list[dict[bytes, float]] = []
         for at, (bag, size) in enumerate(zip(bags, sizes, strict=True)):
             own = {w: idf[w] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size / mean)) for w, tf in bag.items()}
             total = sum(own.values())
+            self.own.append({w: s / total for w, s in own.items()})
             rest = 0.0
             for w in sorted(own, key=lambda w: (-df[w], len(w), w)):  # the commonest may be missing without loss
                 found[w].append((at, own[w] / total))
@@ -80,20 +82,36 @@ class Index:
                     self.essential.add(w)
         self.items = {w: np.array([i for i, _ in p], np.int64) for w, p in found.items()}
         self.impacts = {w: np.array([s for _, s in p]) for w, p in found.items()}
-        self.lists = {w: ([i for i, _ in p], [s for _, s in p], [max(s for _, s in p[k : k + POSTINGS]) for k in range(0, len(p), POSTINGS)], max(s for _, s in p)) for w, p in found.items()}
+        self.lists = {w: self._blocked(p) for w, p in found.items()}
 
-    def possible(self, words: set[bytes]) -> bool:
-        """Whether a text with these words can hold a passage above the threshold."""
+    @staticmethod
+    def _blocked(postings: list[tuple[int, float]]) -> tuple[list[int], list[float], list[float], float]:
+        """Items, impacts, the greatest impact of each block, and the greatest of all."""
+        impacts = [s for _, s in postings]
+        return [i for i, _ in postings], impacts, [max(impacts[k : k + POSTINGS]) for k in range(0, len(impacts), POSTINGS)], max(impacts)
+
+    def possible(self, words: set[bytes]) -> list[int]:
+        """The items that some passage of a text with these words may bring above the threshold."""
         if self.essential.isdisjoint(words):
-            return False
+            return []
         hits = [w for w in words if w in self.items]
         sums = np.bincount(np.concatenate([self.items[w] for w in hits]), np.concatenate([self.impacts[w] for w in hits]), minlength=len(self.ids))
-        return bool(sums.max() >= self.threshold - 1e-9)
-
-    def search(self, words: set[bytes]) -> list[tuple[int, float]]:
-        """Block-max WAND: all items whose score for this set of words reaches the threshold."""
+        return np.flatnonzero(sums >= self.threshold - 1e-9).tolist()
+
+    def narrowed(self, items: list[int]) -> dict[bytes, tuple]:
+        """The postings of these items alone."""
+        if 4 * len(items) > len(self.ids):
+            return self.lists
+        found: dict[bytes, list[tuple[int, float]]] = {}
+        for at in items:
+            for w, s in self.own[at].items():
+                found.setdefault(w, []).append((at, s))
+        return {w: self._blocked(p) for w, p in found.items()}
+
+    def search(self, words: set[bytes], lists: dict[bytes, tuple]) -> list[tuple[int, float]]:
+        """Block-max WAND: all items of the lists whose score for this set of words reaches the threshold."""
         least = self.threshold - 1e-9
-        cursors = [[p[0][0], 0, p] for w in words if (p := self.lists.get(w))]  # current item, place, postings
+        cursors = [[p[0][0], 0, p] for w in words if (p := lists.get(w))]  # current item, place, postings
         out = []
 
         def move(c: list, item: int) -> None:
@@ -142,13 +160,14 @@ class Index:
     def matches(self, text: str | None, overlap: float, n: int) -> Iterator[tuple[int, float, float, float]]:
         """Item id, best score, and the shares of question and answer found, of each verified item."""
         words = terms(text)
-        if not words or not self.ids or not self.possible(set(words)):
+        if not words or not self.ids or not (items := self.possible(set(words))):
             return
+        lists = self.narrowed(items)
         size = max(1, 2 * self.longest)
         best: dict[int, tuple[float, float, float]] = {}
         for start in range(0, max(1, len(words) - size // 2), max(1, size // 2)):
             passage = words[start : start + size]
-            for at, score in self.search(set(passage)):
+            for at, score in self.search(set(passage), lists):
                 found = self.verify(at, passage, n)
                 if min(found) >= overlap - 1e-9:
                     best[at] = max(best.get(at, (0.0, 0.0, 0.0)), (score, *found))

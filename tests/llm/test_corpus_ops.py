@@ -192,5 +192,6 @@ def test_block_max_wand_equals_exhaustive_scores(monkeypatch):
             for i, s in zip(index.items[w], index.impacts[w], strict=True):
                 full[i] = full.get(i, 0.0) + s
         expect = {i for i, s in full.items() if s >= 0.5 - 1e-9}
-        assert {i for i, _ in index.search(words)} == expect
-        assert not expect or index.possible(words)
+        assert {i for i, _ in index.search(words, index.lists)} == expect
+        assert expect == set(index.possible(words)) or index.essential.isdisjoint(words)
+        assert {i for i, _ in index.search(words, index.narrowed(index.possible(words)))} == expect
