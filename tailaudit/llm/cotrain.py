@@ -192,7 +192,11 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", text: str =
 
 
 def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
-    """Adds `quality_probability` and `quality_keep` (at least 0.5) to each row."""
+    """Adds `quality_probability` and `quality_keep` (at least 0.5) to each row.
+
+    `quality_keep` is marked as not deterministic by a term that is always true: a filter on it would otherwise
+    be pushed below the counts, and every use of a count would count the text anew.
+    """
     own = docs.drop(*(c for c in docs.columns if c.lower() in {"quality_probability", "quality_keep"}))
     given = own.columns
-    return counted(own, text).withColumn("quality_probability", model.probability()).select(*given, "quality_probability", (F.col("quality_probability") >= 0.5).alias("quality_keep"))
+    return counted(own, text).withColumn("quality_probability", model.probability()).select(*given, "quality_probability", ((F.col("quality_probability") >= 0.5) & (F.monotonically_increasing_id() >= 0)).alias("quality_keep"))
