@@ -25,18 +25,23 @@ def read_events(spark: SparkSession, path: str, per_trigger: int = 1) -> DataFra
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def watermarked(events: DataFrame, delay: str) -> DataFrame:
+    """The events with a watermark; one that they have already stays, as Spark allows only one."""
+    return events if "spark.watermarkDelayMs" in events.schema["ts"].metadata else events.withWatermark("ts", delay)
+
+
 def deduplicated(events: DataFrame, delay: str = "1 day") -> DataFrame:
-    return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+    return watermarked(events, delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def counts(events: DataFrame, window: str = "1 day", slide: str | None = None, delay: str = "1 day") -> DataFrame:
     """Events and mean value per type and tumbling (or sliding) window."""
     at = F.window("ts", window, slide) if slide else F.window("ts", window)
-    return events.withWatermark("ts", delay).groupBy(at.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.avg("value").alias("mean_value")).select(F.col("w.start").alias("start"), "event_type", "n", "mean_value")
+    return watermarked(events, delay).groupBy(at.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.avg("value").alias("mean_value")).select(F.col("w.start").alias("start"), "event_type", "n", "mean_value")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 day") -> DataFrame:
-    return events.withWatermark("ts", delay).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+    return watermarked(events, delay).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
 def live_tail(events: DataFrame, model: DataFrame, k: int = 64) -> DataFrame:
