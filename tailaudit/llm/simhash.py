@@ -177,21 +177,22 @@ def link(nodes: DataFrame, distance: int, wide: int = 0, wide_distance: int = 0,
     def star(rows: DataFrame) -> DataFrame:
         return rows.where(F.col("near") & (F.col("node") != F.col("h_node"))).select(F.col("node").alias("a"), F.col("h_node").alias("b"))
 
-    def pairs(left: DataFrame, right: DataFrame, once: bool) -> DataFrame:
+    def pairs(left: DataFrame, right: DataFrame) -> DataFrame:
+        # Left rows are not near their hub. A pair of two such rows comes up from both sides and is kept by one, a pair with a near row only from this side.
         left = left.select("p", "key", *(F.col(c).alias(f"x_{c}") for c in own))
         right = right.select("p", "key", "near", *own)
-        apart = F.col("x_node") < F.col("node") if not once else (F.col("x_node") != F.col("node")) & (F.col("near") | (F.col("x_node") < F.col("node")))
+        apart = (F.col("x_node") != F.col("node")) & (F.col("near") | (F.col("x_node") < F.col("node")))
         return left.join(right, ["p", "key"]).where(apart & close("x_", "")).select(F.col("x_node").alias("a"), F.col("node").alias("b"))
 
     exact, wider = [s for s in numbered if s[2] == 0], [s for s in numbered if s[2] > 0]
     parts = []
     if exact:
         rows = keyed(exact, False).join(hubs.where("n > 1"), ["p", "key"]).withColumn("near", close("", "h_"))
-        parts += [star(rows), pairs(rows.where("NOT near"), rows, True)]
+        parts += [star(rows), pairs(rows.where("NOT near"), rows)]
     if wider:
         rows = keyed(wider, False).join(hubs, ["p", "key"]).withColumn("near", close("", "h_"))
         probes = keyed(wider, True).join(hubs, ["p", "key"]).withColumn("near", close("", "h_"))
-        parts += [star(probes), pairs(probes.where("NOT near"), rows, False).unionByName(pairs(rows.where("NOT near"), probes, False))]
+        parts += [star(probes), pairs(probes.where("NOT near"), rows).unionByName(pairs(rows.where("NOT near"), probes))]
     for part in parts:
         out = part if out is None else out.unionByName(part)
     return out.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()

@@ -86,6 +86,17 @@ def test_links_keep_connectivity_of_a_dense_group(spark, steps):
     assert [found.get(s, s) for s in signed] == [least[r] for r in expect]
 
 
+@pytest.mark.parametrize("hub", [0, (1 << 48) - 1])
+def test_links_of_chains_in_either_order(spark, hub):
+    # hub - y - x: y is near the hub, x is near y only; the second hub turns the order of the numbers round.
+    y, x = (sum(1 << b for b in range(40, n)) for n in (44, 48))
+    values = [hub, hub ^ y, hub ^ x]
+    nodes = spark.createDataFrame([(v, v, 9 if v == hub else 1) for v in values], "node bigint, fp bigint, weight bigint")
+    for steps in ([(list(range(0, 32)), 1), (list(range(32, 64)), 2)], [(list(range(0, 32)), 1)], [(list(range(0, 32)), 0)]):
+        links = {frozenset((r["a"], r["b"])) for r in simhash.link(nodes, 4, steps=steps).collect()}
+        assert {frozenset(values[:2]), frozenset(values[1:])} <= links
+
+
 def test_plan_covers_every_difference():
     sample = np.random.default_rng(1).integers(-(2**63), 2**63, 3000)
     for n in (1_000, 10_000_000):
