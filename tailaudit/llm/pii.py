@@ -19,10 +19,11 @@ from pyspark.sql.window import Window
 
 from .common import cut, row_key
 
-# The entity patterns, in order of precedence; runs are bounded so that no text is scanned twice over.
+# The entity patterns, in order of precedence. No text is scanned twice over: runs are bounded by the entity's
+# own format, or taken whole without giving back (secrets and keys have no longest length).
 PATTERNS = {
-    "secret": r"(?i:password|passwd|pwd|secret|token|api[_-]?key)\s{0,3}[=:]\s{0,3}[\"']?[A-Za-z0-9_\-./+]{6,128}",
-    "access_key": r"(?:AKIA|ASIA)[A-Z0-9]{16}\b|gh[pousr]_[A-Za-z0-9]{36}\b|sk-[A-Za-z0-9]{20,64}\b",
+    "secret": r"(?i:password|passwd|pwd|secret|token|api[_-]?key)\s{0,3}[=:]\s{0,3}[\"']?[A-Za-z0-9_\-./+]{6,}+",
+    "access_key": r"(?:AKIA|ASIA)[A-Z0-9]{16}\b|gh[pousr]_[A-Za-z0-9]{36,}+|sk-[A-Za-z0-9_\-]{20,}+",
     "email": r"[\p{L}\p{N}._%+\-]{1,64}@(?:[\p{L}\p{N}\-]{1,63}\.){1,8}[\p{L}]{2,24}",
     "iban": r"[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b",
     "ip": r"(?:25[0-5]|2[0-4]\d|1?\d?\d)(?:\.(?:25[0-5]|2[0-4]\d|1?\d?\d)){3}(?![\d.]\d)",
@@ -61,14 +62,15 @@ def _shaped(value: Column, seed: Column, keep: int = 0) -> Column:
     """Each letter or digit from `keep` on replaced by a keyed one of its own alphabet; anything else stays."""
     digest = F.concat(F.sha2(F.concat(seed, F.lit("/a")), 512), F.sha2(F.concat(seed, F.lit("/b")), 512))
 
-    def one(c: Column, i: Column) -> Column:
-        draw = F.conv(F.substr(digest, F.pmod(i * 4, F.lit(256)) + 1, F.lit(4)), 16, 10).cast("int")
+    def one(d: Column, c: Column, i: Column) -> Column:
+        draw = F.conv(F.substr(d, F.pmod(i * 4, F.lit(256)) + 1, F.lit(4)), 16, 10).cast("int")
         out = c
         for a in ALPHABETS:
             out = F.when(F.contains(F.lit(a), c), F.substr(F.lit(a), F.pmod(draw, F.lit(len(a))) + 1, F.lit(1))).otherwise(out)
         return F.when(i < keep, c).otherwise(out)
 
-    return F.array_join(F.transform(F.split(value, ""), one), "")
+    # Bound by an outer lambda, the digest is taken once per value, not once per character.
+    return F.element_at(F.transform(F.array(digest), lambda d: F.array_join(F.transform(F.split(value, ""), lambda c, i: one(d, c, i)), "")), 1)
 
 
 def surrogate(entity: Column, kind: Column, attempt: Column, key: str) -> Column:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import random
 import re
 from collections import Counter
 
@@ -87,6 +88,19 @@ def test_surrogates(docs, spark):
     assert pii.replace(docs, out="text").columns.count("text") == 1
 
 
+def test_long_secrets_leave_no_rest(spark):
+    draw = random.Random(4)
+    run = lambda n, more="": "".join(draw.choice("abcdefghijkmnopqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789" + more) for _ in range(n - 1)) + "x"
+    secrets = [(head, run(n, more)) for n in (129, 300, 5000) for head, more in (("token=", "-_./+"), ("", ""), ("", "-_"))]
+    secrets = [(head, s if head else f"sk-{s}") for head, s in secrets] + [("", "sk-proj-" + run(40, "_")), ("", "ghp_" + run(40))]
+    df = spark.createDataFrame([(i, f"use {head}{s} now") for i, (head, s) in enumerate(secrets)], "doc_id bigint, text string")
+    for r in pii.replace(df).collect():
+        head, s = secrets[r["doc_id"]]
+        out = r["text_surrogate"]
+        assert len(r["entities"]) == 1 and len(out) == len(r["text"]) and out.startswith(f"use {head}") and out.endswith(" now")
+        assert not any(s[i : i + 12] in out for i in range(4, len(s) - 11))
+
+
 def test_chat_round_trip(spark):
     rows = [(1, 0, "user", "hi [x]</s>\\s\\"), (1, 1, "assistant", None), (1, None, None, "late"), (1, 1, "assistant", "[TURN:user]a\\l"), (2, 0, "a]b</s>", ""), (None, 0, "user", "q")]
     df = spark.createDataFrame(rows, "conv_id bigint, turn int, role string, text string")
