@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import rolling
+from . import jaccard
 from .common import cut, in_arrow, row_key
 from .components import components
 
@@ -137,13 +137,11 @@ def _signed(mask: int) -> int:
     return mask - (1 << 64) if mask >= 1 << 63 else mask
 
 
-def link(nodes: DataFrame, distance: int, wide: int = 0, wide_distance: int = 0, steps: list[tuple[list[int], int]] | None = None) -> DataFrame:
-    """Links (a, b) among nodes: node bigint, fp bigint, weight bigint and, if wide, w0..w{wide-1} bigint.
+def link(nodes: DataFrame, distance: int, steps: list[tuple[list[int], int]] | None = None) -> DataFrame:
+    """Links (a, b) among nodes: node bigint, fp bigint, weight bigint.
 
-    Nodes are linked if their fp differ in at most `distance` bits (and the wide parts in at most `wide_distance`);
-    links implied by a common hub are left out.
+    Nodes are linked if their fp differ in at most `distance` bits; links implied by a common hub are left out.
     """
-    extra = [f"w{i}" for i in range(wide)]
     if steps is None:
         n = nodes.count()
         share = int(1_000_000 * min(1.0, PLAN_ROWS / max(1, n)))
@@ -151,13 +149,9 @@ def link(nodes: DataFrame, distance: int, wide: int = 0, wide_distance: int = 0,
         steps = plan(np.array([r["fp"] for r in sample], np.int64), n, distance)
 
     def close(a: str, b: str) -> Column:
-        out = F.bit_count(F.col(f"{a}fp").bitwiseXOR(F.col(f"{b}fp"))) <= distance
-        if wide:
-            apart = sum((F.bit_count(F.col(f"{a}{w}").bitwiseXOR(F.col(f"{b}{w}"))) for w in extra), F.lit(0))
-            out = out & (apart <= wide_distance)
-        return out
+        return F.bit_count(F.col(f"{a}fp").bitwiseXOR(F.col(f"{b}fp"))) <= distance
 
-    own = ["node", "fp", *extra]
+    own = ["node", "fp"]
 
     def keyed(only: list[tuple[int, list[int], int]], probe: bool) -> DataFrame:
         keys = []
@@ -219,39 +213,14 @@ def near_duplicates(docs: DataFrame, text: str = "text", width: int = 4, distanc
 
 # -- one of each group --------------------------------------------------------------------------------------------
 
-WIDE, SIMILARITY = 4, 0.8
-#: Expected share of differing bits at the Jaccard similarity 0.8: the angle whose cosine is 2J/(1+J).
-WIDE_DISTANCE = round(64 * WIDE * math.acos(2 * SIMILARITY / (1 + SIMILARITY)) / math.pi)
-SET_DISTANCE = 8
-
-
-def sketches(docs: DataFrame, text: str = "text", width: int = 5) -> DataFrame:
-    """_key (of doc_id and text), doc_id, fp of the set of words, and w0..w3: 256 bits of the set of five-word shingles."""
-    names = ["_key", "doc_id", "fp", *(f"w{i}" for i in range(WIDE))]
-
-    def run(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        out = []
-        for t in batch.column(2).to_pylist():
-            values = rolling.words(np.frombuffer((t or "").encode().lower(), np.uint8))[2]
-            at = np.arange(max(0, len(values) - width + 1))
-            shingles = np.unique(rolling.Ranges(values)(at, at + width)) if len(at) else np.unique(values)[:0] if not len(values) else rolling.Ranges(values)(np.array([0]), np.array([len(values)]))
-            out.append((majority(np.unique(values)), *(majority(rolling.mix(shingles + np.uint64(i + 1))) for i in range(WIDE))))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array([r[k] for r in out], pa.int64()) for k in range(1 + WIDE))], names=names)
-
-    rows = docs.select(row_key("doc_id", text).alias("_key"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col(text).alias("text"))
-    return in_arrow(rows, ", ".join(f"{c} bigint" for c in names), run)
-
 
 def keep_one(docs: DataFrame, text: str = "text") -> DataFrame:
     """The rows of `docs` with one document (least doc_id) of each group of near-duplicates.
 
-    Candidates differ in at most SET_DISTANCE bits of the word set's fingerprint and are near-duplicates if their
-    256-bit fingerprints of five-word shingles put their similarity at 0.8 or more.
+    Near-duplicates are linked by a Jaccard similarity of their sets of five-word shingles of 0.8 or more.
     """
-    wide = [f"w{i}" for i in range(WIDE)]
-    marked = cut(sketches(docs, text).withColumn("node", F.xxhash64("fp", *wide)))
-    nodes = marked.groupBy("node").agg(F.first("fp").alias("fp"), *(F.first(w).alias(w) for w in wide), F.count(F.lit(1)).alias("weight"))
-    roots = components(link(nodes, SET_DISTANCE, WIDE, WIDE_DISTANCE))
+    marked = cut(jaccard.prefixed(docs, jaccard.frequent(docs, text), text))
+    roots = jaccard.link(docs, marked, text)
     rows = marked.select("node", "_key", "doc_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     order = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("_key"))
     kept = rows.groupBy("root").agg(F.min(order).getField("_key").alias("_key"))

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from tailaudit.llm import components, cotrain, debruijn, decontam, simhash, toxicity
+from tailaudit.llm import components, cotrain, debruijn, decontam, jaccard, simhash, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -117,6 +117,38 @@ def test_keep_one_keeps_clean_documents(spark):
     assert sorted(r["doc_id"] for r in out.collect() if r["doc_id"] is not None) == list(range(40)) and out.count() == 41
 
 
+def test_keep_one_equals_brute_force(spark, monkeypatch):
+    draw, rows = random.Random(8), []
+    word = lambda: "w%d" % draw.randrange(5000)
+    for i in range(120):
+        base = [word() for _ in range(draw.choice((8, 30, 60, 200)))]
+        rows += [base, base[: len(base) // 2] + [word() for _ in range(draw.randint(1, 1 + len(base) // 4))] + base[len(base) // 2 :]]
+        rows.append([word() if draw.random() < draw.choice((0.01, 0.03, 0.05)) else w for w in base])
+    passage, centre = [word() for _ in range(40)], [word() for _ in range(150)]
+    rows += [[*passage, *(word() for _ in range(60))] for _ in range(60)]
+    rows += [[word() if draw.random() < 0.02 else w for w in centre] for _ in range(80)]
+    rows += [["a", "b"], ["A", "b"], []]
+    sets = [{tuple(x.lower() for x in w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in rows]
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i) if 10 * len(sets[i] & sets[j]) >= 8 * len(sets[i] | sets[j]) and sets[i]]
+    low = [p for p in pairs if 10 * len(sets[p[0]] & sets[p[1]]) < 9 * len(sets[p[0]] | sets[p[1]])]
+    assert len(low) > 100
+    root = list(range(len(sets)))
+    for _ in root:
+        for i, j in pairs:
+            root[i] = root[j] = min(root[i], root[j])
+    frame = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id bigint, text string")
+    for rounds, sample in ((2, 5_000), (1, 50)):
+        monkeypatch.setattr(jaccard, "HUB_ROUNDS", rounds)
+        monkeypatch.setattr(jaccard, "SAMPLE_ROWS", sample)
+        assert sorted(r["doc_id"] for r in simhash.keep_one(frame).collect()) == sorted(set(root))
+    # Recall on the pairs at 0.8 to 0.9 is 1.
+    marked = jaccard.prefixed(frame, jaccard.frequent(frame))
+    roots = {r["node"]: r["root"] for r in jaccard.link(frame, marked).collect()}
+    node = {r["doc_id"]: r["node"] for r in marked.collect()}
+    assert all(roots.get(node[i], node[i]) == roots.get(node[j], node[j]) for i, j in low)
+    assert simhash.keep_one(frame.limit(0)).count() == 0
+
+
 def _remove_words(texts: list[str | None], window: int) -> list[tuple]:
     words = [WORD.findall(t or "") for t in texts]
     seen: dict[tuple, int] = {}
