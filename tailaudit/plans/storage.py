@@ -9,12 +9,14 @@ from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """The same rows read back from Parquet in spark.checkpoint.dir (a temporary folder only where none is set)."""
+    """The same rows read back from Parquet in spark.checkpoint.dir (a temporary folder only in local mode where none is set)."""
     spark = df.sparkSession
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         context = spark.sparkContext._jsc.sc()
         if context.getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local["):
+                raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tailaudit-"))
         at = context.getCheckpointDir().get()
     path = f"{at.rstrip('/')}/cut-{uuid.uuid4().hex}"
