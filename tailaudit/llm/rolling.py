@@ -1,8 +1,8 @@
-"""Vectorised rolling hashes over words and bytes, and content-chosen anchors.
+"""Vectorised rolling hashes and content-chosen anchors.
 
-Hashes are polynomials modulo 2**64 taken from one running sum, so the hash of any range costs two
-look-ups; every value passes a finaliser before it is used. Ranges are compared by two independent
-64-bit hashes wherever a wrong match would change a result.
+Range hashes are polynomials modulo 2**64 taken from one running sum, so the hash of any range costs two look-ups;
+every value passes a finaliser. They choose anchors and make shingles of a few words; contents are never called equal
+by them alone. Words and blocks are hashed by 128-bit hashes of their bytes.
 """
 
 from __future__ import annotations
@@ -12,8 +12,6 @@ import numpy as np
 U = np.uint64
 # Fixed odd multipliers (and so invertible modulo 2**64) of the two polynomial hashes.
 BASES = (0x9E3779B97F4A7C15 | 1, 0xD1B54A32D192ED03 | 1)
-WHITE = np.zeros(256, bool)
-WHITE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 BYTE_VALUES = np.random.default_rng(20240229).integers(1, 2**63, 256, dtype=np.int64).view(U)
 
 
@@ -54,12 +52,12 @@ class Ranges:
             return mix((self.sums[end] - self.sums[start]) * self.inverse[start] + (end - start).astype(U))
 
 
-def words(data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start and end of each word of the bytes, and its 64-bit hash."""
-    white = WHITE[data]
-    edge = np.flatnonzero(np.diff(np.concatenate([[True], white, [True]]).astype(np.int8)))
-    start, end = edge[0::2], edge[1::2]
-    return start, end, Ranges(BYTE_VALUES[data])(start, end)
+def word_values(text: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Two 64-bit values of each word, the halves of a 128-bit hash of its bytes."""
+    from xxhash import xxh3_128_digest
+
+    both = np.frombuffer(b"".join(map(xxh3_128_digest, text.split())), U).reshape(-1, 2)
+    return both[:, 0].copy(), both[:, 1].copy()
 
 
 def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
@@ -71,28 +69,23 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(out[: len(x) - width + 1], out[width - size : width - size + len(x) - width + 1])
 
 
-def anchors(values: np.ndarray, window: int, k: int) -> dict[str, np.ndarray] | None:
-    """The anchors of one sequence: each window of `window` values picks the least-hashed of its k-grams.
+def anchors(values: np.ndarray, window: int, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray] | None:
+    """The anchors of one sequence: each window of `window` values picks the least-hashed of its k-grams, ties the first.
 
-    Neighbouring windows that pick the same k-gram form a block. Equal windows pick the same k-gram at the
-    same place, so a window can only repeat where the k-gram of its block repeats. Returns, per block, the
-    k-gram's hash (gram), two hashes of the block's whole content and layout (body, check), and its first and
-    last window (first, last); None for a sequence shorter than a window.
+    Neighbouring windows that pick the same place form a block. Returns, per block, the k-gram's hash, the first and
+    last window and the k-gram's place; None for a sequence shorter than a window. Half of a hash decides, whatever
+    the sequence's length, so equal windows always pick alike.
     """
     n = len(values)
     if n < window:
         return None
-    one, two = Ranges(values, 0), Ranges(values, 1)
-    at = np.arange(n - k + 1)
-    gram = one(at, at + k)
-    bits = U(max(1, int(n).bit_length()))
-    low = (U(1) << bits) - U(1)
-    chosen = (sliding_min((gram & ~low) | at.astype(U), window - k + 1) & low).astype(np.int64)
+    power, inverse = _powers(BASES[0], n)
+    with np.errstate(over="ignore"):
+        sums = np.concatenate([[U(0)], np.cumsum(values * power[:n])])
+        gram = mix((sums[k:] - sums[:-k]) * inverse[: n - k + 1])
+    low = U(0xFFFFFFFF)
+    chosen = (sliding_min((gram & ~low) | np.arange(n - k + 1, dtype=U), window - k + 1) & low).astype(np.int64)
     first = np.flatnonzero(np.concatenate([[True], chosen[1:] != chosen[:-1]]))
     last = np.concatenate([first[1:], [len(chosen)]]) - 1
     place = chosen[first]
-    end = last + window
-    with np.errstate(over="ignore"):
-        layout = ((place - first).astype(U) << U(32)) | (last - first).astype(U)
-        body, check = mix(one(first, end) + layout * U(3)), mix(two(first, end) ^ mix(layout))
-    return {"gram": gram[place], "body": body, "check": check, "first": first, "last": last, "at": place}
+    return gram[place], first, last, place

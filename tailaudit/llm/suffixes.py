@@ -1,15 +1,22 @@
 """Substring dedup by a distributed merge sort of suffixes that never compares a known prefix again.
 
-Suffixes start where windows of 200 bytes place their anchors (a sparse suffix array); those with a unique
-anchor, or whose whole block repeats alike, are settled by hashes before anything is sorted. The rest is sorted
-in runs per task; runs are exchanged front-coded (shared prefix length and remainder) by ranges of the
-suffixes' first bytes and merged by a loser tree that carries the lengths of common prefixes, so that bytes
-known to be equal are not compared again. Suffixes that share an anchor leave the merge side by side; their
-blocks' windows are then matched against each other. Anchors with very many occurrences are matched through
-spread window hashes instead, so that no task holds an unbounded group.
-
-Defined results: null and empty texts have no bytes; matches never cross documents; texts shorter than a
-window lose nothing; repeated rows repeat each other; an empty table gives an empty table.
+Suffixes start at the anchors that windows of 200 bytes choose by content (a sparse suffix array); blocks around
+unique anchors cannot repeat and are left out, equal blocks are sorted twice at most. Each task sorts its suffixes
+into a run; runs are exchanged front-coded (shared prefix length and remainder) by ranges of the suffixes' first bytes
+and merged by a loser tree that carries the lengths of common prefixes, so that bytes known to be equal are never
+compared again.
+
+The merged order's common prefixes decide: a window that starts e bytes before its anchor repeats if and only if
+another suffix shares at least 200 - e bytes with its own and the e bytes before both anchors agree. Suffixes fall
+into classes where a common prefix is shorter than 200 - e, the bytes before them, sorted from the anchor backwards,
+into classes where theirs is shorter than e; windows of one class in both are equal. The verdict on a block goes to
+all its copies.
+
+An anchor with over MOST distinct blocks is narrowed first (`repeats.narrowed`), so no task holds an unbounded group.
+
+Defined results: null and empty texts have no bytes; matches never cross documents; texts shorter than a window lose
+nothing; texts of any length are taken whole, in the memory of one task each; repeated rows repeat each other; an
+empty table gives an empty table; further columns, whatever their names, are ignored.
 """
 
 from __future__ import annotations
@@ -24,12 +31,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import repeats, rolling
-from .common import cut, drop_cut, in_arrow
+from . import repeats
+from .common import cut, drop_cut
 
-WINDOW, K = 200, 60
-RUN_BYTES, RANGE_BYTES, SAMPLE_ROWS = 24 << 20, 4 << 20, 20_000
-HEAD = struct.Struct("<IIqii")  # shared prefix, remainder, key, bytes before the anchor, first window's place
+WINDOW, K, MOST = 200, 60, 20_000
+RUN_BYTES, RANGE_BYTES, SAMPLE_ROWS, EVERY = 24 << 20, 4 << 20, 20_000, 16
+HEAD = struct.Struct("<IIHHB16s")  # shared prefix, remainder, bytes before the anchor, offsets of a core, copy, block
+OVERHEAD = HEAD.size
+Entry = tuple[bytes, bytes, int, int, bytes]  # suffix, bytes before the anchor, offsets of a core, copy, block
 
 
 def shared(a: bytes, b: bytes, known: int = 0) -> int:
@@ -49,25 +58,25 @@ def shared(a: bytes, b: bytes, known: int = 0) -> int:
     return low
 
 
-def front_code(rows: list[tuple]) -> bytes:
-    """A sorted run of (suffix, before, key, first): each suffix as its shared prefix with the last one and the rest."""
+def front_code(rows: list[Entry]) -> bytes:
+    """A sorted run: each suffix as its shared prefix with the last one and the rest."""
     out, last = [], b""
-    for suffix, before, key, first in rows:
+    for suffix, before, wide, copy, block in rows:
         n = shared(last, suffix)
-        out += (HEAD.pack(n, len(suffix) - n, key, len(before), first), suffix[n:], before)
+        out += (HEAD.pack(n, len(suffix) - n, len(before), wide, copy, block), suffix[n:], before)
         last = suffix
     return b"".join(out)
 
 
-def decode_run(blob: bytes) -> Iterator[tuple[int, bytes, bytes, int, int]]:
-    """Common prefix with the one before, suffix, bytes before, key, first; of each entry of a run."""
+def decode_run(blob: bytes) -> Iterator[tuple]:
+    """Common prefix with the one before, and the entry; of each entry of a run."""
     at, last = 0, b""
     while at < len(blob):
-        n, rest, key, before, first = HEAD.unpack_from(blob, at)
+        n, rest, before, wide, copy, block = HEAD.unpack_from(blob, at)
         at += HEAD.size
         last = last[:n] + blob[at : at + rest]
         at += rest
-        yield n, last, blob[at : at + before], key, first
+        yield n, last, blob[at : at + before], wide, copy, block
         at += before
 
 
@@ -75,7 +84,7 @@ class LoserTree:
     """Merges sorted runs. Each run's head carries its common prefix with the last winner; of two heads the one
     that shares more with it is the smaller, and only where both share equally much are bytes compared, from there on."""
 
-    def __init__(self, runs: list[Iterator[tuple[int, bytes, bytes, int, int]]]):
+    def __init__(self, runs: list[Iterator[tuple]]):
         self.runs = runs
         self.size = 1
         while self.size < max(1, len(runs)):
@@ -106,8 +115,8 @@ class LoserTree:
         self.losers[node] = lose
         return win
 
-    def __iter__(self) -> Iterator[tuple[int, bytes, bytes, int, int]]:
-        """Common prefix with the entry before, suffix, bytes before, key, first; in order."""
+    def __iter__(self) -> Iterator[tuple]:
+        """Common prefix with the entry before, and the entry; in order."""
         while (head := self.heads[self.winner]) is not None:
             won = self.winner
             yield self.lcp[won], *head[1:]
@@ -120,128 +129,141 @@ class LoserTree:
             self.winner = at
 
 
-def _suffixes(packed: DataFrame, window: int) -> DataFrame:
-    """Sorted front-coded runs, one row each: run, n, bytes, sample."""
+def core(suffix: bytes, wide: int, window: int) -> bytes:
+    """What all windows of the block share from the anchor on; suffixes of equal windows have equal cores."""
+    return suffix[: window - wide + 1]
+
+
+def _runs(texts: DataFrame, window: int) -> DataFrame:
+    """Sorted front-coded runs, one row each: run, n, size, sample; texts has packed and blocks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows: list[tuple] = []
+        rows: list[Entry] = []
         held = 0
 
         def flush() -> pa.RecordBatch:
             nonlocal rows, held
             rows.sort()
-            heads = [r[0][:K] for r in rows[::16]]
+            heads = [core(r[0], r[2], window) for r in rows[::EVERY]]
             out = pa.RecordBatch.from_arrays([pa.array([front_code(rows)], pa.binary()), pa.array([len(rows)], pa.int64()), pa.array([held], pa.int64()), pa.array([heads], pa.list_(pa.binary()))], names=["run", "n", "size", "sample"])
             rows, held = [], 0
             return out
 
         for batch in batches:
-            for key, packed_text, blocks in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                body = repeats.unpacked(packed_text)
-                values = rolling.BYTE_VALUES[np.frombuffer(body, np.uint8)]
-                places = rolling.anchors(values, window, K)
-                at = dict(zip(places["first"].tolist(), places["at"].tolist(), strict=True))
+            for packed, blocks in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                body = repeats.unpacked(packed)
                 for b in blocks:
-                    if b["state"] == repeats.SETTLED or b["hot"]:
-                        continue
-                    anchor = at[b["first"]]
-                    suffix, before = body[anchor : b["last"] + window], body[b["first"] : anchor]
-                    rows.append((suffix, before, key if b["state"] == repeats.OPEN else -1, b["first"] if b["state"] == repeats.OPEN else -1))
-                    held += len(suffix) + len(before)
+                    suffix, before = body[b["pivot"] : b["last"] + window], body[b["first"] : b["pivot"]]
+                    rows.append((suffix, before, b["wide"], b["copy"], b["block"]))
+                    held += len(suffix) + len(before) + OVERHEAD
                 if held >= RUN_BYTES:
                     yield flush()
         if rows:
             yield flush()
 
-    return packed.mapInArrow(run, "run binary, n bigint, size bigint, sample array<binary>")
-
-
-def _match(group: list[tuple[bytes, bytes, int, int]], window: int) -> Iterator[tuple[int, int]]:
-    """key and place of each window of the group's open blocks that stands twice or more in it."""
-    texts = [before + suffix for suffix, before, _, _ in group]
-    joined = np.frombuffer(b"".join(texts), np.uint8)
-    one, two = (rolling.Ranges(rolling.BYTE_VALUES[joined], w) for w in (0, 1))
-    begin = np.concatenate([[0], np.cumsum([len(t) for t in texts])])[:-1]
-    count = np.array([len(t) - window + 1 for t in texts])
-    owner = np.repeat(np.arange(len(texts)), count)
-    offset = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-    at = begin[owner] + offset
-    hashes = np.empty(len(at), dtype=[("a", np.uint64), ("b", np.uint64)])
-    hashes["a"], hashes["b"] = one(at, at + window), two(at, at + window)
-    _, which = np.unique(hashes, return_inverse=True)
-    key = np.array([g[2] for g in group], np.int64)
-    first = np.array([g[3] for g in group], np.int64)
-    often = np.bincount(which, weights=np.where(first[owner] < 0, 2, 1)) > 1
-    hit = often[which] & (first[owner] >= 0)
-    return zip(key[owner[hit]].tolist(), (first[owner[hit]] + offset[hit]).tolist(), strict=True)
-
-
-def matched(blocks: DataFrame, docs: DataFrame, text: str, window: int) -> DataFrame:
-    """key, places of the windows of cold open blocks that stand more than once."""
-    spark = docs.sparkSession
-    needed = blocks.where("exists(blocks, b -> b.state <> 0 AND NOT b.hot)")
-    runs = cut(_suffixes(repeats.compressed(docs, text).join(needed, "key").select("key", "packed", "blocks"), window))
-    repeats.release(spark)
+    return texts.mapInArrow(run, "run binary, n bigint, size bigint, sample array<binary>")
+
+
+def decided(rows: list[Entry], common: list[int], window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Entry, start and end (both included, from the block's first window) of each run of repeated windows.
+
+    `common` has each entry's common prefix with the entry before in the merged order.
+    """
+    n = len(rows)
+    right = np.array([*common, 0])
+    right[0] = 0
+    back = [r[1][::-1] for r in rows]
+    order = sorted(range(n), key=back.__getitem__)
+    left = np.array([0, *(shared(back[a], back[b]) for a, b in zip(order, order[1:], strict=False)), 0])
+    rank = np.empty(n, np.int64)
+    rank[order] = np.arange(n)
+    low, high = window - np.array([len(r[0]) for r in rows]), np.array([len(r[1]) for r in rows])
+    low = np.maximum(low, window - np.maximum(right[:-1], right[1:]))
+    high_enough = np.minimum(high, np.maximum(left[:-1], left[1:])[rank])
+    hit = np.zeros((n, int(high.max(initial=0)) + 3), np.int8)
+    for e in range(int(low.min(initial=0)), int(high_enough.max(initial=-1)) + 1):
+        able = np.flatnonzero((low <= e) & (high_enough >= e))
+        if len(able) > 1:
+            code = np.cumsum(right[:-1] < window - e)[able] * (n + 1) + np.cumsum(left[:-1] < e)[rank[able]]
+            by = np.argsort(code, kind="stable")
+            same = code[by][1:] == code[by][:-1]
+            hit[able[by][1:][same], e + 1] = hit[able[by][:-1][same], e + 1] = 1
+    edge = np.diff(hit, axis=1)
+    entry, start = np.nonzero(edge > 0)
+    end = np.nonzero(edge < 0)[1] - 1
+    return entry, high[entry] - end, high[entry] - start
+
+
+def merged(runs: DataFrame, window: int) -> DataFrame:
+    """b1, b2 and spans (windows from the block's first one) of the blocks with repeated windows."""
     n, size = runs.agg(F.sum("n"), F.sum("size")).first()
     ranges = max(1, -(-(size or 0) // RANGE_BYTES))
-    share = int(1_000_000 * min(1.0, SAMPLE_ROWS / max(1, (n or 0) / 16)))
-    taken = runs.select(F.explode("sample").alias("head")).where(F.pmod(F.xxhash64("head"), F.lit(1_000_000)) <= share)
+    share = int(1_000_000 * min(1.0, SAMPLE_ROWS / max(1, (n or 0) / EVERY)))
+    taken = runs.select(F.posexplode("sample").alias("at", "head")).where(F.pmod(F.xxhash64("head", "at"), F.lit(1_000_000)) <= share).select("head")
     heads = sorted(bytes(r["head"]) for r in taken.toLocalIterator())
     splitters = sorted({heads[len(heads) * i // ranges] for i in range(1, ranges)}) if heads else []
-    held = spark.sparkContext.broadcast(splitters)
+    held = runs.sparkSession.sparkContext.broadcast(splitters)
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0).to_pylist():
-                parts: dict[int, list[tuple]] = {}
-                for _, suffix, before, key, first in decode_run(blob):
-                    parts.setdefault(bisect_right(held.value, suffix[:K]), []).append((suffix, before, key, first))
+                parts: dict[int, list[Entry]] = {}
+                for _, *entry in decode_run(blob):
+                    parts.setdefault(bisect_right(held.value, core(entry[0], entry[2], window)), []).append(tuple(entry))
                 yield pa.RecordBatch.from_arrays([pa.array(list(parts), pa.int32()), pa.array([front_code(p) for p in parts.values()], pa.binary())], names=["part", "run"])
 
     def merge(table: pa.Table) -> pa.Table:
-        out: list[tuple[int, int]] = []
-        group: list[tuple[bytes, bytes, int, int]] = []
-
-        def close() -> None:
-            if len(group) > 1:
-                out.extend(_match(group, window))
+        rows, common = [], []
+        for n, *entry in LoserTree([decode_run(b) for b in table.column("run").to_pylist()]):
+            common.append(n)
+            rows.append(entry)
+        found: dict[bytes, list[dict]] = {}
+        for i, start, end in zip(*(x.tolist() for x in decided(rows, common, window)), strict=True):
+            if not rows[i][3]:
+                found.setdefault(rows[i][4], []).append({"start": start, "end": end})
+        blocks = np.frombuffer(b"".join(found), np.int64).reshape(-1, 2)
+        spans = pa.array(list(found.values()), pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())])))
+        return pa.table({"b1": pa.array(blocks[:, 0].copy()), "b2": pa.array(blocks[:, 1].copy()), "spans": spans})
+
+    return runs.select("run").mapInArrow(deal, "part int, run binary").groupBy("part").applyInArrow(merge, f"b1 bigint, b2 bigint, spans {repeats.SPANS}")
+
+
+def repeated_windows(docs: DataFrame, text: str, window: int) -> DataFrame:
+    """key and spans (windows, both ends included) of the texts with repeated windows, cut to the shared folder."""
+    spark = docs.sparkSession
+    found = repeats.repeated(docs, text, "byte", window, K)
+    again = repeats.narrowed(found, docs, text, "byte", window, MOST)
+    at = F.struct("key", "first", "last", "pivot", "wide")
+    pairs = again.groupBy("b1", "b2").agg(F.count(F.lit(1)).alias("n"), F.min(at).alias("a"), F.max(at).alias("z"))
+    # 128-bit hashes of the blocks, written as they stand in memory, name them in the runs.
+    name = F.concat(_little("b1"), _little("b2"))
+    copies = pairs.select(name.alias("block"), F.posexplode(F.when(F.col("n") > 1, F.array("a", "z")).otherwise(F.array("a"))).alias("copy", "x"))
+    wanted = copies.groupBy("x.key").agg(F.collect_list(F.struct("x.first", "x.last", "x.pivot", "x.wide", "copy", "block")).alias("blocks"))
+    runs = cut(_runs(repeats.compressed(docs, text).join(wanted, "key").select("packed", "blocks"), window))
+    repeats.release(spark)
+    verdicts = cut(merged(runs, window))
+    drop_cut(runs)
+    own = F.transform("spans", lambda s: F.struct((F.col("first") + s["start"]).alias("start"), (F.col("first") + s["end"]).alias("end")))
+    out = cut(again.join(verdicts, ["b1", "b2"]).select("key", own.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans")))
+    drop_cut(found)
+    drop_cut(verdicts)
+    repeats.release(spark)
+    return out
 
-        for common, suffix, before, key, first in LoserTree([decode_run(b) for b in table.column("run").to_pylist()]):
-            if common < K:
-                close()
-                group = []
-            group.append((suffix, before, key, first))
-        close()
-        return pa.table({"key": pa.array([k for k, _ in out], pa.int64()), "at": pa.array([a for _, a in out], pa.int32())})
 
-    dealt = runs.select("run").mapInArrow(deal, "part int, run binary")
-    return dealt.groupBy("part").applyInArrow(merge, "key bigint, at int")
+def _little(c: str):
+    """The eight bytes of a long, the lowest first."""
+    return F.unhex(F.array_join(F.reverse(F.regexp_extract_all(F.lpad(F.hex(c), 16, "0"), F.lit("(..)"), F.lit(1))), ""))
 
 
 def remove_repeats(docs: DataFrame, text: str = "text", window: int = WINDOW) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and spans (byte ranges removed)."""
-    blocks = repeats.repeated_blocks(docs, text, "byte", window, K)
-    cold = matched(blocks, docs, text, window)
-
-    def expand(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        parts = [repeats.window_rows(key, repeats.values_of("byte", repeats.unpacked(p)), b, window) for key, p, b in zip(*(c.to_pylist() for c in batch.columns), strict=True)]
-        parts = [p for p in parts if p is not None]
-        if parts:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], names=["one", "two", "key", "at", "weight"])
-
-    warm = blocks.select("key", F.expr("filter(blocks, b -> b.state <> 0 AND b.hot)").alias("blocks")).where("size(blocks) > 0")
-    texts = repeats.compressed(docs, text).join(warm, "key").select("key", "packed", "blocks")
-    hot = repeats.confirmed(in_arrow(texts, repeats.WINDOWS, expand, 1 << 20))
-    cold = cold.groupBy("key").agg(F.collect_list("at").alias("places"))
-    places = cut(cold.unionByName(hot).groupBy("key").agg(F.flatten(F.collect_list("places")).alias("places")))
-    drop_cut(hot)
-    repeats.release(docs.sparkSession)
-
-    def finish(doc_id: int, body: bytes, own: list | None, at: list | None) -> tuple:
-        gone = repeats.covered(len(body), window, own, at)
-        edge = np.flatnonzero(np.diff(np.concatenate([[0], gone.astype(np.int8), [0]])))
-        kept = np.frombuffer(body, np.uint8)[~gone].tobytes()
-        spans = [{"start": int(a), "end": int(b)} for a, b in zip(edge[0::2], edge[1::2], strict=True)]
+    places = repeated_windows(docs, text, window)
+
+    def finish(doc_id: int, body: bytes, own: list | None) -> tuple:
+        gone = repeats.covered(len(body), window, own)
+        spans = repeats.runs(gone)
+        kept = np.frombuffer(body, np.uint8)[~gone].tobytes() if spans else body
         return doc_id, len(body), int(gone.sum()), len(spans), hashlib.sha256(kept).hexdigest(), spans
 
-    return repeats.removed(docs, text, blocks, places, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start:int,end:int>>", finish)
+    return repeats.removed(docs, text, places, f"doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans {repeats.SPANS}", finish)

@@ -115,6 +115,9 @@ def test_keep_one_keeps_clean_documents(spark):
     rows += [(0, rows[0][1]), (None, ""), (None, "")]
     out = simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string"))
     assert sorted(r["doc_id"] for r in out.collect() if r["doc_id"] is not None) == list(range(40)) and out.count() == 41
+    clash = spark.createDataFrame([(r[0], r[1], 7, "r") for r in rows], "doc_id bigint, text string, _copies int, root string")
+    kept = simhash.keep_one(clash)
+    assert kept.columns == clash.columns and kept.count() == 41
 
 
 def test_keep_one_equals_brute_force(spark, monkeypatch):
@@ -137,12 +140,11 @@ def test_keep_one_equals_brute_force(spark, monkeypatch):
         for i, j in pairs:
             root[i] = root[j] = min(root[i], root[j])
     frame = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id bigint, text string")
-    for rounds, sample in ((2, 5_000), (1, 50)):
+    for rounds in (3, 0):
         monkeypatch.setattr(jaccard, "HUB_ROUNDS", rounds)
-        monkeypatch.setattr(jaccard, "SAMPLE_ROWS", sample)
         assert sorted(r["doc_id"] for r in simhash.keep_one(frame).collect()) == sorted(set(root))
     # Recall on the pairs at 0.8 to 0.9 is 1.
-    marked = jaccard.prefixed(frame, jaccard.frequent(frame))
+    marked = jaccard.sketched(frame)
     roots = {r["node"]: r["root"] for r in jaccard.link(frame, marked).collect()}
     node = {r["doc_id"]: r["node"] for r in marked.collect()}
     assert all(roots.get(node[i], node[i]) == roots.get(node[j], node[j]) for i, j in low)
@@ -167,12 +169,9 @@ def _remove_words(texts: list[str | None], window: int) -> list[tuple]:
     return out
 
 
-@pytest.mark.parametrize("hot", [2_000, 3])
-def test_substring_dedup_equals_brute_force(spark, hot, monkeypatch):
-    from tailaudit.llm import repeats
-
-    monkeypatch.setattr(repeats, "HOT", hot)
-    draw = random.Random(hot)
+@pytest.mark.parametrize("seed", [1, 2])
+def test_substring_dedup_equals_brute_force(spark, seed):
+    draw = random.Random(seed)
     passage = [draw.choice("abcdefgh") + str(draw.randint(0, 30)) for _ in range(60)]
     texts: list[str | None] = [None, "", "x " * 90, " ".join(passage), " ".join(passage)]
     for _ in range(25):
@@ -180,12 +179,28 @@ def test_substring_dedup_equals_brute_force(spark, hot, monkeypatch):
         a, b = sorted(draw.sample(range(61), 2))
         at = draw.randint(0, len(own))
         texts.append("  ".join([*own[:at], *passage[a:b], *own[at:]]))
-    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").withColumn("packed", F.lit(0))
+    # Words that collide under every polynomial hash modulo 2**64, between equal words.
+    thue = "".join("ab"[i.bit_count() % 2] for i in range(1024))
+    other = thue.translate(str.maketrans("ab", "ba"))
+    texts += [" ".join([f"q{i}" for i in range(17)] + [w] + [f"r{i}" for i in range(17)]) for w in (thue, other)]
+    rows = [*enumerate(texts), (len(texts), texts[5])]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("packed", F.lit(0)).withColumn("key", F.lit("k"))
     got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in debruijn.remove_repeats(df).collect()}
-    assert got == dict(enumerate(_remove_words(texts, 35)))
+    assert got == dict(enumerate(_remove_words([t for _, t in rows], 35)))
+    assert got[len(texts) - 1][1] == 0
     assert debruijn.remove_repeats(df.limit(0)).count() == 0
 
 
+def test_paths_are_long_and_hold_the_same_words(spark):
+    draw = random.Random(6)
+    passage = [f"p{i}" for i in range(2_000)]
+    texts = [" ".join([*(f"u{draw.random()}" for _ in range(50)), *passage, *(f"u{draw.random()}" for _ in range(50))]) for _ in range(3)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    paths, pieces, _ = debruijn.repeated_paths(df)
+    found = paths.collect()
+    assert len(found) == 1 and found[0]["length"] == 2_000 - 35 and pieces.count() > 20
+
+
 def test_toxicity_on_held_out_labels(spark, docs, labels):
     model = toxicity.learn(docs, labels)
     out = toxicity.score(docs, model).join(labels, "doc_id").where(toxicity.held_out(F.col("doc_id"))).collect()

@@ -7,20 +7,40 @@ import random
 
 import pytest
 
-from tailaudit.llm import repeats, suffixes
+from tailaudit.llm import suffixes
 
 
 def test_loser_tree_merges_front_coded_runs():
     draw = random.Random(1)
-    rows = [("".join(draw.choice("ab") for _ in range(draw.randint(0, 40))).encode(), b"x", i, i) for i in range(400)]
+    rows = [("".join(draw.choice("ab") for _ in range(draw.randint(0, 40))).encode(), b"x", 141, 0, i.to_bytes(16, "little")) for i in range(400)]
     runs = [sorted(rows[i::7]) for i in range(7)]
     got = list(suffixes.LoserTree([suffixes.decode_run(suffixes.front_code(r)) for r in runs]))
-    assert [g[1] for g in got] == sorted(r[0] for r in rows) and {g[3] for g in got} == set(range(400))
+    assert [g[1] for g in got] == sorted(r[0] for r in rows) and {g[5] for g in got} == {r[4] for r in rows}
     for (_, a, *_), (n, b, *_) in zip(got, got[1:], strict=False):
         assert n == suffixes.shared(a, b) and a[:n] == b[:n] and a[n : n + 1] <= b[n : n + 1]
     assert list(suffixes.LoserTree([])) == []
 
 
+def test_common_prefixes_decide_windows():
+    # Windows of 6 units, an anchor of 3: which windows of several blocks around one anchor repeat.
+    draw = random.Random(9)
+    for _ in range(200):
+        blocks = []
+        for _ in range(draw.randint(1, 12)):
+            before, after = ("".join(draw.choice("ab") for _ in range(draw.randint(0, 3))) for _ in range(2))
+            blocks.append(("XYZ" + after, before))
+        rows = sorted((s.encode(), b.encode(), 4, 0, b"") for s, b in blocks if len(s) >= 6 - len(b))
+        common = [0, *(suffixes.shared(a[0], b[0]) for a, b in zip(rows, rows[1:], strict=False))]
+        windows = [[(b + s)[i : i + 6] for i in range(len(b + s) - 5)] for s, b, *_ in rows]
+        got = [[False] * len(ws) for ws in windows]
+        for i, start, end in zip(*(x.tolist() for x in suffixes.decided(rows, common, 6)), strict=True):
+            for p in range(start, end + 1):
+                got[i][p] = True
+        # Equal windows count where their anchors agree, as anchors are chosen by the window's content.
+        expect = [[sum(1 for (s2, b2, *_), ws2 in zip(rows, windows, strict=True) if len(b2) >= len(b) - p and len(b) - p >= 6 - len(s2) and ws2[len(b2) - (len(b) - p)] == w) > 1 for p, w in enumerate(ws)] for (s, b, *_), ws in zip(rows, windows, strict=True)]
+        assert got == expect
+
+
 def _expect(texts: list[str | None], window: int) -> dict:
     bodies = [(t or "").encode() for t in texts]
     seen: dict[bytes, int] = {}
@@ -38,9 +58,10 @@ def _expect(texts: list[str | None], window: int) -> dict:
     return out
 
 
-@pytest.mark.parametrize("hot", [2_000, 3])
+@pytest.mark.parametrize("hot", [20_000, 3, 1])
 def test_suffix_dedup_equals_brute_force(spark, hot, monkeypatch):
-    monkeypatch.setattr(repeats, "HOT", hot)
+    monkeypatch.setattr(suffixes, "MOST", hot)
+    monkeypatch.setattr(suffixes, "RANGE_BYTES", 4096 if hot == 3 else 4 << 20)
     draw = random.Random(hot)
     words = lambda n: " ".join("".join(draw.choice("abcdeé") for _ in range(draw.randint(1, 7))) for _ in range(n))
     passage = words(120)
