@@ -1,12 +1,15 @@
 """Pairs of texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more, up to connectivity.
 
-Under any one order of all shingles, two sets of that similarity share one of the first n - ceil(0.8 n) + 1 shingles
-of each, n being the set's size. So these prefixes are the index, no such pair is missed, and every candidate is
-decided by the intersection of the whole sets. The order puts the shingles that are frequent in a bounded sample
-last; the sample steers cost only.
+Candidates come from two indexes over the same shingle hashes: the planned SimHash partitions (fingerprints within
+`simhash.DISTANCE` bits), and min-hash bands for the pairs that a 64-bit fingerprint cannot bring together: at a
+similarity of 0.8 about ten bits differ. A pair at 0.8 shares one of BANDS bands of ROWS min-hashes with a
+probability of 0.99997. The intersection of the whole sets decides every candidate.
 
-A key never emits all its pairs: its rows are compared with one hub, then with the most linked row, and only rows of
+A bucket never emits all its pairs: its rows are compared with one hub, then with the most linked row, and only rows of
 different components are compared beyond that. Shingles are compared by 64-bit hashes.
+
+Defined results: a text without words has the empty set, which equals any other empty set; a text of fewer than five
+words has its whole sequence as its one shingle; very long texts are hashed in slices; an empty table gives no links.
 """
 
 from __future__ import annotations
@@ -17,28 +20,45 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from . import rolling
+from . import rolling, simhash
 from .common import cut, in_arrow, row_key
 from .components import components
 
 WIDTH = 5
 #: The least similarity, in tenths, so that the verdict is one of whole numbers.
 TENTHS = 8
-SAMPLE_ROWS, FREQUENT, MOST_FREQUENT = 5_000, 3, 100_000
-HUB_ROUNDS = 2
+BANDS, ROWS, SLICE = 20, 4, 8192
+HUB_ROUNDS = 3
+U = np.uint64
+MULTIPLIERS = np.random.default_rng(20240301).integers(1, 2**63, BANDS * ROWS, dtype=np.int64).view(U) | U(1)
 
 
 def shingles(text: str | None) -> np.ndarray:
     """The sorted distinct hashes of each run of five words, A-Z lower-cased; of all words if there are fewer."""
-    values = rolling.words(np.frombuffer((text or "").encode().lower(), np.uint8))[2]
+    values = rolling.word_values((text or "").encode().lower())[0]
     if not len(values):
         return np.zeros(0, np.int64)
     at = np.arange(max(1, len(values) - WIDTH + 1))
     return np.unique(rolling.Ranges(values)(at, np.minimum(at + WIDTH, len(values))).view(np.int64))
 
 
+def band_keys(hashes: np.ndarray) -> np.ndarray:
+    """One key for each band of min-hashes; none for an empty set."""
+    if not len(hashes):
+        return np.zeros(0, np.int64)
+    least = np.full(BANDS * ROWS, U(2**64 - 1))
+    with np.errstate(over="ignore"):
+        for at in range(0, len(hashes), SLICE):
+            x = hashes[at : at + SLICE].view(U)[None, :] * MULTIPLIERS[:, None]
+            x ^= x >> U(31)
+            np.minimum(least, x.min(axis=1), out=least)
+        keys = rolling.mix(np.arange(BANDS, dtype=U))
+        for r in range(ROWS):
+            keys = rolling.mix(keys ^ least[r::ROWS])
+    return keys.view(np.int64)
+
+
 def _keyed(docs: DataFrame, text: str) -> DataFrame:
     return docs.select(row_key("doc_id", text).alias("_key"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col(text).alias("text"))
 
@@ -57,30 +77,22 @@ def whole(rows: DataFrame) -> DataFrame:
     return in_arrow(rows.select("_key", "text"), "_key bigint, s array<bigint>", run, 1 << 20)
 
 
-def frequent(docs: DataFrame, text: str = "text") -> np.ndarray:
-    """The shingles of several sampled rows, sorted by value; at most MOST_FREQUENT."""
-    share = int(1_000_000 * min(1.0, SAMPLE_ROWS / max(1, docs.count())))
-    sample = _keyed(docs, text).where(F.pmod(F.xxhash64("_key", F.lit("sample")), F.lit(1_000_000)) < share)
-    often = whole(sample).select(F.explode("s").alias("v")).groupBy("v").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") >= FREQUENT)
-    return np.sort(np.array([r["v"] for r in often.orderBy(F.desc("c"), "v").limit(MOST_FREQUENT).collect()], np.int64))
-
-
-def prefixed(docs: DataFrame, last: np.ndarray, text: str = "text") -> DataFrame:
-    """_key (of doc_id and text), doc_id, node (a hash of the shingle set), n (its size) and prefix; the shingles in `last` come last."""
+def sketched(docs: DataFrame, text: str = "text") -> DataFrame:
+    """_key (of doc_id and text), doc_id, node (a hash of the shingle set), n (its size), fp (its SimHash) and bands."""
 
     def run(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
 
-        nodes, sizes, out = [], [], []
+        nodes, sizes, fps, bands = [], [], [], []
         for x in (shingles(t) for t in batch.column(2).to_pylist()):
-            known = last[np.minimum(np.searchsorted(last, x), len(last) - 1)] == x if len(last) else np.zeros(len(x), bool)
             nodes.append(xxh64_intdigest(x.tobytes()))
             sizes.append(len(x))
-            out.append(np.concatenate([x[~known], x[known]])[: len(x) - (TENTHS * len(x) + 9) // 10 + 1])
-        columns = [pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sizes, pa.int64()), _lists(out)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["_key", "doc_id", "node", "n", "prefix"])
+            fps.append(simhash.majority(x.view(U)))
+            bands.append(band_keys(x))
+        columns = [pa.array(np.array(nodes, U).view(np.int64)), pa.array(sizes, pa.int64()), pa.array(fps, pa.int64()), _lists(bands)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["_key", "doc_id", "node", "n", "fp", "bands"])
 
-    return in_arrow(_keyed(docs, text), "_key bigint, doc_id bigint, node bigint, n bigint, prefix array<bigint>", run)
+    return in_arrow(_keyed(docs, text), "_key bigint, doc_id bigint, node bigint, n bigint, fp bigint, bands array<bigint>", run)
 
 
 def _fit(a: str, b: str) -> Column:
@@ -95,21 +107,34 @@ def similar(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.where(F.col("c") * 10 >= (F.col("na") + F.col("nb") - F.col("c")) * TENTHS).select("a", "b")
 
 
+def _pair(x: str, y: str) -> tuple[Column, Column]:
+    return F.greatest(x, y).alias("a"), F.least(x, y).alias("b")
+
+
+def close_fingerprints(nodes: DataFrame) -> DataFrame:
+    """Candidates (a, b) whose fingerprints are equal or within simhash.DISTANCE bits, linked through the SimHash partitions."""
+    first = nodes.groupBy("fp").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("weight"))
+    links = simhash.link(first.select(F.col("fp").alias("node"), "fp", "weight"), simhash.DISTANCE)
+    of = lambda c: first.select(F.col("fp").alias(c), F.col("least").alias(f"_{c}"))
+    apart = links.join(of("a"), "a").join(of("b"), "b").select(*_pair("_a", "_b"))
+    same = nodes.join(first.where("weight > 1"), "fp").where("node <> least").select(*_pair("node", "least"))
+    return apart.unionByName(same)
+
+
 def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
-    """node, root of every set that is similar to another one; `marked` is what `prefixed` returns for docs, read back."""
-    nodes = marked.groupBy("node").agg(F.first("prefix").alias("prefix"))
-    same = Window.partitionBy("key")
-    keyed = nodes.select("node", F.explode("prefix").alias("key")).withColumns({"c": F.count(F.lit(1)).over(same), "m": F.bit_xor(F.xxhash64("node")).over(same)})
+    """node, root of every set that is similar to another one; `marked` is what `sketched` returns for docs, read back."""
+    nodes = marked.where("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("weight"), F.min("_key").alias("_key"))
+    keyed = nodes.select("node", F.explode("bands").alias("key"))
+    often = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.bit_xor(F.xxhash64("node")).alias("m")).where("c > 1")
     # Keys with the same members would compare the same rows, so a key gives way to a hash of its members.
-    shared = cut(keyed.where("c > 1").select("node", F.xxhash64("c", "m").alias("key")).distinct())
-    facts = marked.select("node", "n", "_key").join(shared.select("node").distinct(), "node", "left_semi")
-    facts = cut(facts.groupBy("node").agg(F.first("n").alias("n"), F.count(F.lit(1)).alias("weight"), F.min("_key").alias("_key")))
-    rows = cut(shared.join(facts.drop("_key"), "node"))
+    shared = keyed.join(often, "key").select("node", F.xxhash64("c", "m").alias("key")).distinct()
+    rows = cut(shared.join(nodes.select("node", "n", "fp", "weight", "_key"), "node"))
+    facts = rows.groupBy("node").agg(F.first("fp").alias("fp"), F.first("_key").alias("_key"))
+    rows = rows.drop("fp", "_key")
     # Only sets with a shared key are made again in full, from one row each.
     texts = _keyed(docs, text).join(facts.select("_key"), "_key", "left_semi").dropDuplicates(["_key"])
     sets = cut(whole(texts).join(facts.select("_key", "node"), "_key").select("node", "s"))
-    pair = lambda x, y: (F.greatest(x, y).alias("a"), F.least(x, y).alias("b"))
-    state, links, roots = rows.withColumns({"root": F.col("node"), "rank": F.col("weight")}), None, None
+    links = roots = state = None
 
     def joined(found: DataFrame) -> None:
         nonlocal state, links, roots
@@ -118,17 +143,16 @@ def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
         roots = cut(components(links))
         degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("degree"))
         known = roots.join(degree, "node", "left")
-        state = rows.join(known, "node", "left").withColumns({"root": F.coalesce("root", "node"), "rank": F.coalesce("degree", F.lit(0))}).drop("degree")
+        state = cut(rows.join(known, "node", "left").withColumns({"root": F.coalesce("root", "node"), "rank": F.coalesce("degree", F.lit(0))}).drop("degree"))
 
+    joined(close_fingerprints(facts))
     for _ in range(HUB_ROUNDS):
-        state = cut(state)
         hubs = state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root")).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
         found = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n"))
-        joined(found.select(*pair("node", "h.node")))
-    state = cut(state)
+        joined(found.select(*_pair("node", "h.node")))
     most = state.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("most"), F.count(F.lit(1)).alias("roots")).where("roots > 1")
     spread = state.select("key", "node", "n", "root").join(most.select("key", F.col("most.root").alias("main")), "key")
     other = spread.where("root <> main").select("key", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "root")))
     apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n")
-    joined(other.join(spread, "key").where(apart).select(*pair("x_node", "node")))
+    joined(other.join(spread, "key").where(apart).select(*_pair("x_node", "node")))
     return roots

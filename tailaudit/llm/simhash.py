@@ -16,6 +16,7 @@ is the least id of the component that is not null (null if there is none); repea
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -24,11 +25,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import jaccard
 from .common import cut, in_arrow, row_key
 from .components import components
 
-SEED = 42
+SEED, DISTANCE, SLICE = 42, 4, 1 << 16
 PLAN_ROWS, PLAN_PAIRS = 20_000, 400_000
 #: Relative cost of one probe signature and of one candidate.
 SIGNATURE, CANDIDATE = 1.0, 0.03
@@ -38,9 +38,10 @@ def majority(hashes: np.ndarray) -> int:
     """The 64 bits that are set in over half of the hashes, as a signed integer; zero of none."""
     if not len(hashes):
         return 0
-    bits = np.unpackbits(np.ascontiguousarray(hashes).view(np.uint8).reshape(-1, 8), axis=1)
-    ones = np.packbits(2 * bits.sum(axis=0, dtype=np.int64) > len(hashes))
-    return int(ones.view(np.int64)[0])
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), SLICE):
+        ones += np.unpackbits(np.ascontiguousarray(hashes[at : at + SLICE]).view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(hashes)).view(np.int64)[0])
 
 
 def shingle_hashes(text: str | None, width: int) -> np.ndarray:
@@ -200,7 +201,7 @@ def _flip_of(masked: Column):
     return lambda flip: masked.bitwiseXOR(flip)
 
 
-def near_duplicates(docs: DataFrame, text: str = "text", width: int = 4, distance: int = 4) -> DataFrame:
+def near_duplicates(docs: DataFrame, text: str = "text", width: int = 4, distance: int = DISTANCE) -> DataFrame:
     """doc_id, fp, component_id of every row."""
     marked = cut(fingerprints(docs, text, width))
     nodes = marked.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("weight"))
@@ -217,15 +218,19 @@ def near_duplicates(docs: DataFrame, text: str = "text", width: int = 4, distanc
 def keep_one(docs: DataFrame, text: str = "text") -> DataFrame:
     """The rows of `docs` with one document (least doc_id) of each group of near-duplicates.
 
-    Near-duplicates are linked by a Jaccard similarity of their sets of five-word shingles of 0.8 or more.
+    Near-duplicates are linked by a Jaccard similarity of their sets of five-word shingles of 0.8 or more. Texts
+    without words form one group; of repeated rows one stays; null ids come last; the columns are those of `docs`.
     """
-    marked = cut(jaccard.prefixed(docs, jaccard.frequent(docs, text), text))
+    from . import jaccard
+
+    key, copies = f"_key_{uuid.uuid4().hex}", f"_copies_{uuid.uuid4().hex}"
+    marked = cut(jaccard.sketched(docs, text))
     roots = jaccard.link(docs, marked, text)
     rows = marked.select("node", "_key", "doc_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     order = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("_key"))
     kept = rows.groupBy("root").agg(F.min(order).getField("_key").alias("_key"))
-    copies = rows.groupBy("_key").agg(F.count(F.lit(1)).alias("_copies"))
-    chosen = kept.join(copies, "_key")
-    found = docs.withColumn("_key", row_key("doc_id", text)).join(chosen, "_key")
-    repeated = found.where("_copies > 1").drop("_copies").dropDuplicates(["_key"])
-    return found.where("_copies = 1").drop("_copies").unionByName(repeated).drop("_key")
+    counted = rows.groupBy("_key").agg(F.count(F.lit(1)).alias("n"))
+    chosen = kept.join(counted, "_key").select(F.col("_key").alias(key), F.col("n").alias(copies))
+    found = docs.withColumn(key, row_key("doc_id", text)).join(chosen, key)
+    repeated = found.where(F.col(copies) > 1).dropDuplicates([key])
+    return found.where(F.col(copies) == 1).unionByName(repeated).select(*docs.columns)
