@@ -3,7 +3,9 @@
 Candidates come from two indexes over the same shingle hashes: the planned SimHash partitions (fingerprints within
 `simhash.DISTANCE` bits), and min-hash bands for the pairs that a 64-bit fingerprint cannot bring together: at a
 similarity of 0.8 about ten bits differ. A pair at 0.8 shares one of BANDS bands of ROWS min-hashes with a
-probability of 0.99997. The intersection of the whole sets decides every candidate.
+probability of 0.99997. Four bits of each min-hash go with a row, and a candidate with over MOST_APART of them apart
+is left out (at 0.8 fifteen are expected, s.d. 3.5: two pairs in a thousand at exactly 0.8 go, fewer above it). The
+intersection of the whole sets decides every other candidate.
 
 A bucket never emits all its pairs: its rows are compared with one hub, then with the most linked row, and only rows of
 different components are compared beyond that. Shingles are compared by 64-bit hashes.
@@ -29,7 +31,8 @@ WIDTH = 5
 #: The least similarity, in tenths, so that the verdict is one of whole numbers.
 TENTHS = 8
 BANDS, ROWS, SLICE = 20, 4, 8192
-HUB_ROUNDS = 3
+HUB_ROUNDS = 2
+MOST_APART, SKETCH = 25, [f"s{i}" for i in range(BANDS * ROWS // 16)]
 U = np.uint64
 MULTIPLIERS = np.random.default_rng(20240301).integers(1, 2**63, BANDS * ROWS, dtype=np.int64).view(U) | U(1)
 
@@ -44,7 +47,7 @@ def shingles(text: str | None) -> np.ndarray:
 
 
 def band_keys(hashes: np.ndarray) -> np.ndarray:
-    """One key for each band of min-hashes; none for an empty set."""
+    """One key for each band of min-hashes, then four bits of every min-hash, packed; none for an empty set."""
     if not len(hashes):
         return np.zeros(0, np.int64)
     least = np.full(BANDS * ROWS, U(2**64 - 1))
@@ -56,7 +59,8 @@ def band_keys(hashes: np.ndarray) -> np.ndarray:
         keys = rolling.mix(np.arange(BANDS, dtype=U))
         for r in range(ROWS):
             keys = rolling.mix(keys ^ least[r::ROWS])
-    return keys.view(np.int64)
+        packed = ((least & U(15)).reshape(-1, 16) << (U(4) * np.arange(16, dtype=U))).sum(axis=1, dtype=U)
+    return np.concatenate([keys, packed]).view(np.int64)
 
 
 def _keyed(docs: DataFrame, text: str) -> DataFrame:
@@ -100,6 +104,17 @@ def _fit(a: str, b: str) -> Column:
     return F.least(a, b) * 10 >= F.greatest(a, b) * TENTHS
 
 
+def _near(a: str, b: str) -> Column:
+    """Whether the sketches of two rows differ in few enough min-hashes."""
+    apart = F.lit(0)
+    for s in SKETCH:
+        x = F.col(a + s).bitwiseXOR(F.col(b + s))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 2))
+        apart = apart + F.bit_count(x.bitwiseAND(F.lit(0x1111111111111111)))
+    return apart <= MOST_APART
+
+
 def similar(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) whose whole sets are similar enough."""
     side = lambda c: sets.select(F.col("node").alias(c), F.col("s").alias(f"s_{c}"))
@@ -124,11 +139,12 @@ def close_fingerprints(nodes: DataFrame) -> DataFrame:
 def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
     """node, root of every set that is similar to another one; `marked` is what `sketched` returns for docs, read back."""
     nodes = marked.where("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("weight"), F.min("_key").alias("_key"))
-    keyed = nodes.select("node", F.explode("bands").alias("key"))
+    keyed = nodes.select("node", F.explode(F.slice("bands", 1, BANDS)).alias("key"))
     often = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.bit_xor(F.xxhash64("node")).alias("m")).where("c > 1")
     # Keys with the same members would compare the same rows, so a key gives way to a hash of its members.
     shared = keyed.join(often, "key").select("node", F.xxhash64("c", "m").alias("key")).distinct()
-    rows = cut(shared.join(nodes.select("node", "n", "fp", "weight", "_key"), "node"))
+    sketch = [F.element_at("bands", BANDS + 1 + i).alias(c) for i, c in enumerate(SKETCH)]
+    rows = cut(shared.join(nodes.select("node", "n", "fp", "weight", "_key", *sketch), "node"))
     facts = rows.groupBy("node").agg(F.first("fp").alias("fp"), F.first("_key").alias("_key"))
     rows = rows.drop("fp", "_key")
     # Only sets with a shared key are made again in full, from one row each.
@@ -147,12 +163,12 @@ def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
 
     joined(close_fingerprints(facts))
     for _ in range(HUB_ROUNDS):
-        hubs = state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root")).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
-        found = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n"))
+        hubs = state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root", *SKETCH)).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+        found = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n") & _near("", "h."))
         joined(found.select(*_pair("node", "h.node")))
     most = state.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("most"), F.count(F.lit(1)).alias("roots")).where("roots > 1")
-    spread = state.select("key", "node", "n", "root").join(most.select("key", F.col("most.root").alias("main")), "key")
-    other = spread.where("root <> main").select("key", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "root")))
-    apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n")
+    spread = state.select("key", "node", "n", "root", *SKETCH).join(most.select("key", F.col("most.root").alias("main")), "key")
+    other = spread.where("root <> main").select("key", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "root", *SKETCH)))
+    apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n") & _near("x_", "")
     joined(other.join(spread, "key").where(apart).select(*_pair("x_node", "node")))
     return roots
