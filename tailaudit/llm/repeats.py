@@ -94,18 +94,21 @@ def _anchored(docs: DataFrame, text: str, unit: str, window: int, k: int) -> Dat
 
 
 def _again(blocks: DataFrame) -> DataFrame:
-    """The blocks whose anchor stands more than once."""
-    often = blocks.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram")
-    return blocks.join(often, "gram", "left_semi")
+    """The blocks whose anchor stands more than once, cut to the shared folder; `blocks` (a cut frame) is dropped.
+
+    The frequent anchors are written first, so that both sides of the join are dealt anew and a hot anchor is split.
+    """
+    often = cut(blocks.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"))
+    out = cut(blocks.join(often, "gram", "left_semi"))
+    drop_cut(often)
+    drop_cut(blocks)
+    release(blocks.sparkSession)
+    return out
 
 
 def repeated(docs: DataFrame, text: str, unit: str, window: int, k: int) -> DataFrame:
     """The blocks around repeated anchors, cut to the shared folder."""
-    blocks = cut(_anchored(docs, text, unit, window, k))
-    out = cut(_again(blocks))
-    drop_cut(blocks)
-    release(docs.sparkSession)
-    return out
+    return _again(cut(_anchored(docs, text, unit, window, k)))
 
 
 def narrowed(again: DataFrame, docs: DataFrame, text: str, unit: str, window: int, most: int) -> DataFrame:
@@ -125,8 +128,7 @@ def narrowed(again: DataFrame, docs: DataFrame, text: str, unit: str, window: in
         done = cold if done is None else done.unionByName(cold)
         wanted = left.join(hot, "gram", "left_semi").groupBy("key").agg(F.collect_list(F.struct("first", "last", "pivot", "wide")).alias("blocks"))
         texts = compressed(docs, text).join(wanted, "key").select("key", "packed", "blocks")
-        left = cut(_again(cut(in_arrow(texts, BLOCK, lambda batch: _halved(batch, unit, window)))))
-        release(docs.sparkSession)
+        left = _again(cut(in_arrow(texts, BLOCK, lambda batch: _halved(batch, unit, window))))
 
 
 def _halved(batch: pa.RecordBatch, unit: str, window: int) -> Iterator[pa.RecordBatch]:
