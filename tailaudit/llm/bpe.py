@@ -1,13 +1,15 @@
 """Byte-pair encoding and decoding over a table of distinct words.
 
-`distinct_words` counts every word of the corpus in Spark (partial sums, so a frequent word is one row per
-task). The most frequent words, at most TABLE_ROWS of at most WORD_BYTES bytes each, are encoded once into a
-table of proven size that is broadcast; any rarer word is encoded where it stands, once per task while a
-bounded memo holds it. Ids go back by position. Decoding joins ids with the vocabulary's pieces.
-
-White space separates tokens in this vocabulary, so a text's ids are its words' ids in order. Defined results:
-null or blank text has no ids and decodes to the empty string; special tokens' strings in a text become the
-special ids, as in the library.
+Texts are split into words, and a block of texts (BLOCK_BYTES, or one longer text) names each of its distinct words
+once; a text becomes the positions of its words in the block's list. The lists are exchanged by the words' hashes, so
+that every distinct word of the corpus belongs to one task, which encodes it once; ids go back to the block and are
+joined to the texts by position. Lists and positions cross the exchange compressed, which keeps the word table's two
+exchanges below the size of the texts. Decoding joins ids with the vocabulary's table of pieces.
+
+White space separates tokens in this vocabulary, so a text's ids are its words' ids in order. Defined results: null or
+blank text has no ids and decodes to the empty string; special tokens' strings in a text become the special ids, as in
+the library; a text of any length is one row, in the memory of one task; repeated rows each keep theirs; an empty table
+gives an empty table; an input column named `ids` (or `decoded`) gives way to the result's.
 """
 
 from __future__ import annotations
@@ -16,13 +18,17 @@ import hashlib
 import os
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import SPACES, in_arrow, zero_if_null
+from .common import cut, in_arrow
 
-TABLE_ROWS, WORD_BYTES, MEMO_ROWS = 200_000, 64, 400_000
+BLOCK_BYTES = 8 << 20
 VOCABULARY = "word_bpe_49k.json"
 
 
@@ -35,7 +41,7 @@ def vocabulary_text(name: str = VOCABULARY) -> str:
 
 
 class Encoder:
-    """Encodes single words exactly as the library does, piece by piece, and remembers pieces up to a bound."""
+    """Encodes single words exactly as the library does, piece by piece."""
 
     def __init__(self, vocabulary: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -43,25 +49,14 @@ class Encoder:
 
         self.whole = Tokenizer.from_str(vocabulary)
         self.normal, self.split, self.model = self.whole.normalizer, self.whole.pre_tokenizer, self.whole.model
-        self.pieces: dict[str, tuple[int, ...]] = {}
 
-    def word(self, word: str) -> tuple[int, ...]:
+    def word(self, word: str) -> list[int]:
         if "<|" in word:
-            return tuple(self.whole.encode(word, add_special_tokens=False).ids)
-        out: tuple[int, ...] = ()
-        for piece, _ in self.split.pre_tokenize_str(self.normal.normalize_str(word)):
-            ids = self.pieces.get(piece)
-            if ids is None:
-                ids = tuple(t.id for t in self.model.tokenize(piece))
-                if len(self.pieces) >= MEMO_ROWS:
-                    self.pieces.clear()
-                self.pieces[piece] = ids
-            out += ids
-        return out
+            return self.whole.encode(word, add_special_tokens=False).ids
+        return [t.id for piece, _ in self.split.pre_tokenize_str(self.normal.normalize_str(word)) for t in self.model.tokenize(piece)]
 
     def names(self) -> list[str]:
-        size = self.whole.get_vocab_size()
-        return [self.whole.id_to_token(i) or "" for i in range(size)]
+        return [self.whole.id_to_token(i) or "" for i in range(self.whole.get_vocab_size())]
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -74,87 +69,107 @@ def _encoder(vocabulary: str) -> Encoder:
     return _ENCODERS[key]
 
 
-def distinct_words(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Every distinct word of the corpus and how often it stands there: word, n."""
-    return docs.select(F.explode(F.split(zero_if_null(F.col(text)), SPACES)).alias("word")).where("word <> ''").groupBy("word").agg(F.count(F.lit(1)).alias("n"))
-
-
-def word_table(docs: DataFrame, text: str = "text", vocabulary: str | None = None, rows: int = TABLE_ROWS) -> DataFrame:
-    """The most frequent words (their number and length are bounded), each encoded once: word, ids."""
-    vocabulary = vocabulary or vocabulary_text()
-    held = docs.sparkSession.sparkContext.broadcast(vocabulary)
-    common = distinct_words(docs, text).where(F.octet_length("word") <= WORD_BYTES).where("n > 1").orderBy(F.desc("n"), "word").limit(rows).select("word")
-
-    def encode(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        own = _encoder(held.value)
-        words = batch.column(0).to_pylist()
-        yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([list(own.word(w)) for w in words], pa.list_(pa.int32()))], names=["word", "ids"])
-
-    return in_arrow(common, "word string, ids array<int>", encode)
-
-
-def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, rows: int = TABLE_ROWS, digest: bool = False) -> DataFrame:
-    """All columns of `docs` (but a clashing one) and `ids`; with `digest`, doc_id and the digests of ids and decoded text instead."""
+def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataFrame:
+    """block, part, data, row: a block's distinct words by owner (part from 0, a list of words), and its texts (part -1, positions)."""
+    row = F.struct(*(F.col(c) for c in keep))
+    given = docs.select(row.alias("row"), F.col(text).alias("text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+        from xxhash import xxh3_64_intdigest
+
+        block = TaskContext.get().partitionId() << 32
+        small = zstandard.ZstdCompressor(level=3)
+        index: dict[bytes, int] = {}
+        texts: list[np.ndarray] = []
+        rows: list[pa.Array] = []
+        held = 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            words = list(index)
+            owner = np.fromiter((xxh3_64_intdigest(w) % parts for w in words), np.int64, len(words))
+            order = np.argsort(owner, kind="stable")
+            place = np.empty(len(words), np.int32)
+            place[order] = np.arange(len(words))
+            own = pa.concat_arrays(rows)
+            data = [small.compress(place[t].tobytes()) for t in texts]
+            names = ["block", "part", "data", "row"]
+            yield pa.RecordBatch.from_arrays([pa.array([block] * len(data), pa.int64()), pa.array([-1] * len(data), pa.int32()), pa.array(data, pa.binary()), own], names=names)
+            found, start = np.unique(owner[order], return_index=True)
+            lists = [small.compress(b" ".join(words[i] for i in part.tolist())) for part in np.split(order, start[1:])] if len(words) else []
+            yield pa.RecordBatch.from_arrays([pa.array([block] * len(lists), pa.int64()), pa.array(found.astype(np.int32)), pa.array(lists, pa.binary()), pa.nulls(len(lists), own.type)], names=names)
+
+        for batch in batches:
+            start = 0
+            for at, t in enumerate(batch.column(1).to_pylist()):
+                words = (t or "").encode().split()
+                texts.append(np.fromiter((index.setdefault(w, len(index)) for w in words), np.int32, len(words)))
+                held += len(t or "")
+                if held >= BLOCK_BYTES:
+                    rows.append(batch.column(0).slice(start, at + 1 - start))
+                    yield from flush()
+                    index, texts, rows, held, start, block = {}, [], [], 0, at + 1, block + 1
+            if start < batch.num_rows:
+                rows.append(batch.column(0).slice(start))
+        if texts:
+            yield from flush()
+
+    kind = T.StructType([T.StructField(f.name, f.dataType) for f in given.schema["row"].dataType.fields])
+    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("data", T.BinaryType()), T.StructField("row", kind)])
+    return given.mapInArrow(run, schema)
+
+
+def word_ids(lists: DataFrame, vocabulary: str) -> DataFrame:
+    """The same lists with, in `data`, the number of ids of each word and the ids; a word meets all its copies in one task."""
+    held = lists.sparkSession.sparkContext.broadcast(vocabulary)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, known = _encoder(held.value), {}
+        small, large = zstandard.ZstdCompressor(level=3), zstandard.ZstdDecompressor()
+        for batch in batches:
+            out = []
+            for data in batch.column(2).to_pylist():
+                ids = []
+                for w in large.decompress(data).split(b" "):
+                    found = known.get(w)
+                    if found is None:
+                        found = known[w] = np.array(own.word(w.decode()), np.int32)
+                    ids.append(found)
+                sizes = np.array([len(i) for i in ids], np.int32)
+                out.append(small.compress(np.concatenate([np.array([len(ids)], np.int32), sizes, *ids]).tobytes()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], names=["block", "part", "data"])
+
+    return lists.select("block", "part", "data").repartition("part").mapInArrow(run, "block bigint, part int, data binary")
+
+
+def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, keep: list[str] | None = None) -> DataFrame:
+    """The columns `keep` of each row (all, unless stated) and `ids`."""
     spark = docs.sparkSession
-    vocabulary = vocabulary or vocabulary_text()
-    table = spark.sparkContext.broadcast((vocabulary, {r["word"]: tuple(r["ids"]) for r in word_table(docs, text, vocabulary, rows).toLocalIterator()}))
-    docs = docs.drop(*(c for c in docs.columns if c.lower() == "ids" and c != text))
-    at = docs.columns.index(text)
-    memo: dict = {}
-
-    def lookup():
-        if "own" not in memo:
-            own = _encoder(table.value[0])
-            memo.update(own=own, names=own.names(), rare={}, common=table.value[1], told={})
-        return memo
-
-    def ids_of(words: list[str]) -> Iterator[tuple[int, ...]]:
-        m = lookup()
-        common, rare, own = m["common"], m["rare"], m["own"]
-        for w in words:
-            ids = common.get(w)
-            if ids is None:
-                ids = rare.get(w)
-                if ids is None:
-                    if len(rare) >= MEMO_ROWS:
-                        rare.clear()
-                    ids = rare[w] = own.word(w)
-            yield ids
-
-    def split(value: str | None) -> list[str]:
-        return [w.decode() for w in (value or "").encode().split()]
-
-    def full(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        out = [[i for ids in ids_of(split(t)) for i in ids] for t in batch.column(at).to_pylist()]
-        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.list_(pa.int32()))], names=[*batch.schema.names, "ids"])
-
-    def digests(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        m = lookup()
-        told, names = m["told"], m["names"]
-        counts, first, second = [], [], []
-        for value in batch.column(1).to_pylist():
-            words = (value or "").encode().split()
-            parts = []
-            for w in words:
-                x = told.get(w)
-                if x is None:
-                    if len(told) >= MEMO_ROWS:
-                        told.clear()
-                    (ids,) = ids_of([w.decode()])
-                    x = told[w] = (len(ids), " ".join(map(str, ids)), " ".join(names[i] for i in ids))
-                if x[0]:
-                    parts.append(x)
-            n, i, d = zip(*parts, strict=True) if parts else ((), (), ())
-            counts.append(sum(n))
-            first.append(hashlib.sha256(" ".join(i).encode()).hexdigest())
-            second.append(hashlib.sha256(" ".join(d).encode()).hexdigest())
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(first), pa.array(second)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    if digest:
-        return in_arrow(docs.select("doc_id", text), "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string", digests)
-    from pyspark.sql import types as T
-
-    return in_arrow(docs, T.StructType([*docs.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))]), full)
+    keep = [c for c in (docs.columns if keep is None else keep) if c.lower() != "ids"]
+    made = cut(word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))))
+    ids = word_ids(made.where("part >= 0"), vocabulary or vocabulary_text()).withColumn("row", F.lit(None).cast(made.schema["row"].dataType))
+
+    def join(table: pa.Table) -> pa.Table:
+        large = zstandard.ZstdDecompressor()
+        read = lambda data: np.frombuffer(large.decompress(data), np.int32)
+        part, data = table.column("part").to_numpy(), table.column("data").to_pylist()
+        lists = [read(data[i]) for i in np.argsort(part, kind="stable") if part[i] >= 0]
+        size = np.concatenate([np.zeros(0, np.int32), *(x[1 : 1 + x[0]] for x in lists)]).astype(np.int64)
+        flat = np.concatenate([np.zeros(0, np.int32), *(x[1 + x[0] :] for x in lists)])
+        first = np.cumsum(size) - size
+        at = np.flatnonzero(part < 0)
+        texts = [read(data[i]) for i in at]
+        places = np.concatenate([np.zeros(0, np.int32), *texts])
+        n = size[places]
+        ends = np.concatenate([[0], np.cumsum(n)])
+        got = flat[np.repeat(first[places] - ends[:-1], n) + np.arange(ends[-1])]
+        bounds = ends[np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)]
+        rows = table.column("row").combine_chunks().take(pa.array(at))
+        return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(got))})
+
+    both = made.where("part < 0").unionByName(ids)
+    out = both.groupBy("block").applyInArrow(join, T.StructType([made.schema["row"], T.StructField("ids", T.ArrayType(T.IntegerType()))]))
+    return out.select("row.*", "ids")
 
 
 def pieces(spark, vocabulary: str | None = None) -> DataFrame:
@@ -165,8 +180,24 @@ def pieces(spark, vocabulary: str | None = None) -> DataFrame:
 def decode(encoded: DataFrame, ids: str = "ids", vocabulary: str | None = None) -> DataFrame:
     """Adds `decoded`: each id joined with its piece, pieces in order with one space between, as the library decodes.
 
-    The pieces, one array whose length is the vocabulary's, are joined to every row; each id picks its own.
+    The table of pieces has one row per id from 0 on, so the join takes the row of that number. Null ids give "".
     """
-    names = F.broadcast(pieces(encoded.sparkSession, vocabulary).agg(F.transform(F.array_sort(F.collect_list(F.struct("id", "piece"))), lambda x: x["piece"]).alias("_pieces")))
-    own = encoded.drop(*(c for c in encoded.columns if c.lower() == "decoded"))
-    return own.crossJoin(names).withColumn("decoded", F.array_join(F.transform(F.coalesce(ids, F.array().cast("array<int>")), lambda i: F.get("_pieces", i)), " ")).drop("_pieces")
+    spark = encoded.sparkSession
+    table = spark.sparkContext.broadcast([r["piece"] for r in pieces(spark, vocabulary).orderBy("id").collect()])
+    own = encoded.select(*(c for c in encoded.columns if c.lower() != "decoded"))
+    at = own.columns.index(ids)
+
+    def run(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        lists = batch.column(at)
+        size = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
+        named = pa.array(table.value, pa.string()).take(lists.flatten())
+        joined = pc.binary_join(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), named), " ")
+        yield pa.RecordBatch.from_arrays([*batch.columns, joined], names=[*batch.schema.names, "decoded"])
+
+    return in_arrow(own, T.StructType([*own.schema.fields, T.StructField("decoded", T.StringType())]), run)
+
+
+def digests(decoded: DataFrame) -> DataFrame:
+    """doc_id, n_tokens and the digests of the ids and of the decoded text."""
+    told = F.array_join(F.col("ids").cast("array<string>"), " ")
+    return decoded.select("doc_id", F.size("ids").cast("bigint").alias("n_tokens"), F.sha2(told.cast("binary"), 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))

@@ -94,7 +94,7 @@ def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bpe.encode(read(spark, sf_dir, "documents").select("doc_id", "text"), digest=True)
+    return bpe.digests(bpe.decode(bpe.encode(read(spark, sf_dir, "documents"), keep=["doc_id"])))
 
 
 def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,20 +26,24 @@ def given(spark):
     return spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
 
 
-def test_bpe_equals_library(spark, docs, given):
+def test_bpe_equals_library(spark, docs, given, monkeypatch):
     from tokenizers import Tokenizer
 
     lib = Tokenizer.from_str(bpe.vocabulary_text())
     for frame in (docs, given):
-        for rows in (5, 100_000):
-            got = bpe.encode(frame.select("doc_id", "text"), digest=True, rows=rows).toPandas()
+        for size in (200, 8 << 20):
+            monkeypatch.setattr(bpe, "BLOCK_BYTES", size)
+            got = bpe.digests(bpe.decode(bpe.encode(frame, keep=["doc_id"]))).toPandas()
             expect = []
             for doc_id, text in frame.select("doc_id", "text").collect():
                 ids = lib.encode(text or "", add_special_tokens=False).ids
                 expect.append((doc_id, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(lib.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
             key = lambda r: (r[0] is None or r[0] != r[0], r[0] if r[0] == r[0] and r[0] is not None else 0, *r[1:])
             assert sorted(map(key, got.itertuples(index=False, name=None))) == sorted(map(key, expect))
-    back = bpe.decode(bpe.encode(docs)).collect()
+    odd = docs.withColumns({"block": F.lit(1), "decoded": F.lit("x"), "row": F.lit(None).cast("string")})
+    assert bpe.decode(bpe.encode(odd)).columns == ["doc_id", "text", "block", "row", "ids", "decoded"]
+    back = bpe.decode(bpe.encode(odd)).collect()
+    assert len(back) == docs.count()
     for r in back:
         assert r["decoded"] == lib.decode(lib.encode(r["text"] or "", add_special_tokens=False).ids, skip_special_tokens=False)
     assert bpe.encode(docs.limit(0)).count() == 0
