@@ -37,7 +37,7 @@ def surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every document, and digests of ids and decoded text."""
-    return bpe.encode(docs.select("doc_id", "text"), digest=True)
+    return bpe.digests(bpe.decode(bpe.encode(docs, keep=["doc_id"])))
 
 
 STAGES = [("quality", quality), ("near_dedup", near_dedup), ("decontaminate", decontaminate), ("surrogates", surrogates), ("encode", encode)]
