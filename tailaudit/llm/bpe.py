@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 
 from .common import cut, in_arrow
 
-BLOCK_BYTES = 8 << 20
+BLOCK_BYTES = 32 << 20
 VOCABULARY = "word_bpe_49k.json"
 
 
@@ -69,8 +69,30 @@ def _encoder(vocabulary: str) -> Encoder:
     return _ENCODERS[key]
 
 
+def _packed(arrays: list[np.ndarray]) -> bytes:
+    """Arrays of whole numbers, each compressed byte by byte of its numbers; small numbers cost little."""
+    small, out = zstandard.ZstdCompressor(level=3), []
+    for a in arrays:
+        for plane in np.ascontiguousarray(a, "<u4").view(np.uint8).reshape(-1, 4).T:
+            data = small.compress(np.ascontiguousarray(plane).tobytes())
+            out += (len(data).to_bytes(4, "little"), data)
+    return b"".join(out)
+
+
+def _unpacked(data: bytes) -> list[np.ndarray]:
+    large, planes, at = zstandard.ZstdDecompressor(), [], 0
+    while at < len(data):
+        n = int.from_bytes(data[at : at + 4], "little")
+        planes.append(np.frombuffer(large.decompress(data[at + 4 : at + 4 + n]), np.uint8))
+        at += 4 + n
+    return [np.ascontiguousarray(np.stack(planes[i : i + 4], axis=1)).view("<u4").ravel().astype(np.int64) for i in range(0, len(planes), 4)]
+
+
 def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataFrame:
-    """block, part, data, row: a block's distinct words by owner (part from 0, a list of words), and its texts (part -1, positions)."""
+    """block, part, data, rows: a block's distinct words by owner (part from 0, a list of words), and its texts (part -1, positions).
+
+    Within a block words are numbered by how often they stand there, so that positions are small numbers.
+    """
     row = F.struct(*(F.col(c) for c in keep))
     given = docs.select(row.alias("row"), F.col(text).alias("text"))
 
@@ -86,18 +108,20 @@ def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataF
         held = 0
 
         def flush() -> Iterator[pa.RecordBatch]:
+            places = np.concatenate([np.zeros(0, np.int32), *texts])
+            often = np.argsort(-np.bincount(places, minlength=len(index)), kind="stable")
+            rank = np.empty(len(index), np.int32)
+            rank[often] = np.arange(len(index))
             words = list(index)
+            words = [words[i] for i in often.tolist()]
             owner = np.fromiter((xxh3_64_intdigest(w) % parts for w in words), np.int64, len(words))
-            order = np.argsort(owner, kind="stable")
-            place = np.empty(len(words), np.int32)
-            place[order] = np.arange(len(words))
-            own = pa.concat_arrays(rows)
-            data = [small.compress(place[t].tobytes()) for t in texts]
-            names = ["block", "part", "data", "row"]
-            yield pa.RecordBatch.from_arrays([pa.array([block] * len(data), pa.int64()), pa.array([-1] * len(data), pa.int32()), pa.array(data, pa.binary()), own], names=names)
-            found, start = np.unique(owner[order], return_index=True)
-            lists = [small.compress(b" ".join(words[i] for i in part.tolist())) for part in np.split(order, start[1:])] if len(words) else []
-            yield pa.RecordBatch.from_arrays([pa.array([block] * len(lists), pa.int64()), pa.array(found.astype(np.int32)), pa.array(lists, pa.binary()), pa.nulls(len(lists), own.type)], names=names)
+            found, start = np.unique(np.sort(owner), return_index=True)
+            lists = [small.compress(b" ".join(words[i] for i in part.tolist())) for part in np.split(np.argsort(owner, kind="stable"), start[1:])] if words else []
+            data = [_packed([owner, np.array([len(t) for t in texts]), rank[places]]), *lists]
+            rows_of = pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), pa.concat_arrays(rows))
+            own = pa.concat_arrays([rows_of, pa.nulls(len(lists), rows_of.type)])
+            part = pa.array(np.concatenate([[-1], found]).astype(np.int32))
+            yield pa.RecordBatch.from_arrays([pa.array([block] * len(data), pa.int64()), part, pa.array(data, pa.binary()), own], names=["block", "part", "data", "rows"])
 
         for batch in batches:
             start = 0
@@ -115,7 +139,7 @@ def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataF
             yield from flush()
 
     kind = T.StructType([T.StructField(f.name, f.dataType) for f in given.schema["row"].dataType.fields])
-    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("data", T.BinaryType()), T.StructField("row", kind)])
+    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("data", T.BinaryType()), T.StructField("rows", T.ArrayType(kind))])
     return given.mapInArrow(run, schema)
 
 
@@ -124,8 +148,7 @@ def word_ids(lists: DataFrame, vocabulary: str) -> DataFrame:
     held = lists.sparkSession.sparkContext.broadcast(vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, known = _encoder(held.value), {}
-        small, large = zstandard.ZstdCompressor(level=3), zstandard.ZstdDecompressor()
+        own, known, large = _encoder(held.value), {}, zstandard.ZstdDecompressor()
         for batch in batches:
             out = []
             for data in batch.column(2).to_pylist():
@@ -135,8 +158,7 @@ def word_ids(lists: DataFrame, vocabulary: str) -> DataFrame:
                     if found is None:
                         found = known[w] = np.array(own.word(w.decode()), np.int32)
                     ids.append(found)
-                sizes = np.array([len(i) for i in ids], np.int32)
-                out.append(small.compress(np.concatenate([np.array([len(ids)], np.int32), sizes, *ids]).tobytes()))
+                out.append(_packed([np.array([len(i) for i in ids]), np.concatenate(ids)]))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], names=["block", "part", "data"])
 
     return lists.select("block", "part", "data").repartition("part").mapInArrow(run, "block bigint, part int, data binary")
@@ -147,28 +169,29 @@ def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, k
     spark = docs.sparkSession
     keep = [c for c in (docs.columns if keep is None else keep) if c.lower() != "ids"]
     made = cut(word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))))
-    ids = word_ids(made.where("part >= 0"), vocabulary or vocabulary_text()).withColumn("row", F.lit(None).cast(made.schema["row"].dataType))
+    ids = word_ids(made.where("part >= 0"), vocabulary or vocabulary_text()).withColumn("rows", F.lit(None).cast(made.schema["rows"].dataType))
 
     def join(table: pa.Table) -> pa.Table:
-        large = zstandard.ZstdDecompressor()
-        read = lambda data: np.frombuffer(large.decompress(data), np.int32)
         part, data = table.column("part").to_numpy(), table.column("data").to_pylist()
-        lists = [read(data[i]) for i in np.argsort(part, kind="stable") if part[i] >= 0]
-        size = np.concatenate([np.zeros(0, np.int32), *(x[1 : 1 + x[0]] for x in lists)]).astype(np.int64)
-        flat = np.concatenate([np.zeros(0, np.int32), *(x[1 + x[0] :] for x in lists)])
-        first = np.cumsum(size) - size
-        at = np.flatnonzero(part < 0)
-        texts = [read(data[i]) for i in at]
-        places = np.concatenate([np.zeros(0, np.int32), *texts])
-        n = size[places]
+        order = np.argsort(part, kind="stable").tolist()
+        owner, sizes, places = _unpacked(data[order[0]])
+        lists = [_unpacked(data[i]) for i in order[1:]]
+        n_ids = np.zeros(len(owner), np.int64)
+        dealt = np.argsort(owner, kind="stable")
+        n_ids[dealt] = np.concatenate([np.zeros(0, np.int64), *(x[0] for x in lists)])
+        flat = np.concatenate([np.zeros(0, np.int64), *(x[1] for x in lists)]).astype(np.int32)
+        first = np.empty(len(owner), np.int64)
+        first[dealt] = np.cumsum(n_ids[dealt]) - n_ids[dealt]
+        n = n_ids[places]
         ends = np.concatenate([[0], np.cumsum(n)])
         got = flat[np.repeat(first[places] - ends[:-1], n) + np.arange(ends[-1])]
-        bounds = ends[np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)]
-        rows = table.column("row").combine_chunks().take(pa.array(at))
+        bounds = ends[np.concatenate([[0], np.cumsum(sizes)])]
+        rows = table.column("rows").combine_chunks().take(pa.array(order[:1])).flatten()
         return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(got))})
 
     both = made.where("part < 0").unionByName(ids)
-    out = both.groupBy("block").applyInArrow(join, T.StructType([made.schema["row"], T.StructField("ids", T.ArrayType(T.IntegerType()))]))
+    row = made.schema["rows"].dataType.elementType
+    out = both.groupBy("block").applyInArrow(join, T.StructType([T.StructField("row", row), T.StructField("ids", T.ArrayType(T.IntegerType()))]))
     return out.select("row.*", "ids")
 
 
