@@ -1,21 +1,22 @@
 """Chat formatting by schema fingerprints, in DataFrame functions only.
 
-A record's fingerprint is the hash of its sorted nested field paths. Each fingerprint selects one
-declarative mapping (path expressions, no code) that turns the layout into canonical turns
+A record's fingerprint is the hash of its sorted nested field paths, over all elements of its lists. Each fingerprint
+selects one declarative mapping (path expressions, no code) that turns the layout into canonical turns
 array<struct<role, text>>. `format_turns` writes turns with control strings that texts cannot forge.
 
 Defined results: a null text or role is the empty string; a record of an unknown layout keeps its row
-with null turns and its fingerprint; no turns give the empty string; ties in `turn` are ordered by role
-and text; further columns, whatever their names, are ignored by `gather`.
+with null turns and its fingerprint; unknown fields are ignored, optional ones may be missing; no turns give the empty
+string; ties in `turn` are ordered by role and text; a conversation of any length is one row; further columns,
+whatever their names, are ignored by `gather`.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 TURN = "array<struct<role:string,text:string>>"
 
@@ -37,80 +38,116 @@ def unescape(text: Column) -> Column:
     return text
 
 
-def paths(schema: T.DataType, prefix: str = "") -> list[str]:
-    """Nested field paths of a type; [] stands for the elements of an array."""
-    if isinstance(schema, T.StructType):
-        return [p for f in schema.fields for p in paths(f.dataType, f"{prefix}.{f.name}" if prefix else f.name)]
-    if isinstance(schema, T.ArrayType):
-        return paths(schema.elementType, f"{prefix}[]")
-    return [prefix]
+# The fields that layouts know. Any other field is ignored, at any depth.
+FIELDS = "messages conversations dialog turns prompt completion instruction input output system question response chosen role content from value speaker text parts".split()
 
 
-def fingerprint(field_paths: list[str]) -> int:
-    """The value that `record_fingerprint` has for a record with just these paths (Spark's 64-bit hash, computed by Spark)."""
-    from pyspark.sql import SparkSession
+def shape(record: Column) -> Column:
+    """The sorted known field paths of a JSON text, each with what stands there: a scalar, a record or a list.
 
-    spark = SparkSession.getActiveSession()
-    return spark.range(1).select(F.xxhash64(F.lit("\n".join(sorted(field_paths))))).first()[0]
+    The paths come from the type of the whole value, in which all elements of a list are merged: one odd element changes
+    the shape. Null where the text is no JSON record.
+    """
+    known = "|".join(FIELDS)
+    found = F.regexp_extract_all(F.schema_of_variant(F.try_parse_json(record)), F.lit(rf"[<,] ?({known}): (ARRAY<OBJECT|ARRAY|OBJECT|[A-Z]+)"), F.lit(0))
+    plain = F.transform(found, lambda p: F.regexp_replace(F.regexp_replace(p, "^[<,] ?", ""), ": (STRING|VOID|BOOLEAN|BIGINT|DECIMAL|DOUBLE|FLOAT)$", ""))
+    return F.array_join(F.array_sort(F.array_distinct(plain)), ", ")
+
+
+def fingerprint(paths: tuple[str, ...] | list[str]) -> Column:
+    """The value that `record_fingerprint` has for a record with just these paths."""
+    return F.xxhash64(F.lit(", ".join(sorted(paths))))
+
+
+def record_fingerprint(record: Column) -> Column:
+    """Hash of a JSON text's nested field paths."""
+    return F.xxhash64(shape(record))
 
 
 @dataclass(frozen=True)
 class Layout:
-    """A layout: its field paths and, as SQL over the parsed record `r` of type `schema`, its turns."""
+    """A layout: its field paths, those that may be missing, and, as SQL over the record `v`, its turns."""
 
     name: str
-    schema: str
+    paths: tuple[str, ...]
     turns: str
+    optional: tuple[str, ...] = ()
 
-    @property
-    def paths(self) -> list[str]:
-        return paths(T._parse_datatype_string(self.schema))
+    def fingerprints(self) -> list[Column]:
+        return [fingerprint([p for p in self.paths if p not in gone]) for n in range(len(self.optional) + 1) for gone in combinations(self.optional, n)]
 
 
 def _turn(role: str, text: str) -> str:
     return f"named_struct('role', {role}, 'text', {text})"
 
 
-LAYOUTS = (
-    Layout("messages", "messages array<struct<role:string,content:string>>", f"transform(r.messages, m -> {_turn('m.role', 'm.content')})"),
-    Layout("conversations", "conversations array<struct<`from`:string,value:string>>", "transform(r.conversations, m -> " + _turn("CASE m.`from` WHEN 'human' THEN 'user' WHEN 'gpt' THEN 'assistant' ELSE m.`from` END", "m.value") + ")"),
-    Layout("prompt", "prompt string, completion string", f"array({_turn(chr(39) + 'user' + chr(39), 'r.prompt')}, {_turn(chr(39) + 'assistant' + chr(39), 'r.completion')})"),
-    Layout("instruction", "instruction string, input string, output string", "array(" + _turn("'user'", "concat(r.instruction, IF(coalesce(r.input, '') = '', '', concat('\\n\\n', r.input)))") + ", " + _turn("'assistant'", "r.output") + ")"),
-    Layout("question", "system string, question string, response string", "array(" + _turn("'system'", "r.system") + ", " + _turn("'user'", "r.question") + ", " + _turn("'assistant'", "r.response") + ")"),
-)
+def _get(path: str, of: str = "v", kind: str = "string") -> str:
+    return f"try_variant_get({of}, '$.{path}', '{kind}')"
 
 
-def _walk(depth: int) -> str:
-    """SQL: the sorted nested paths of a JSON text, `depth` levels down, arrays by their first element."""
+def _each(field: str, role: str, text: str) -> str:
+    """Turns of a list of records; an empty or missing list has none."""
+    return f"transform({_get(field, kind='array<variant>')}, m -> {_turn(role, text)})"
 
-    def level(doc: str, prefix: str, left: int) -> str:
-        key, value = f"k{left}", f"v{left}"
-        inner = f"CASE WHEN left(ltrim({value}), 1) = '{{' THEN {level(value, f'concat({prefix}, {key}, {chr(39)}.{chr(39)})', left - 1)} WHEN left(ltrim({value}), 2) = '[{{' THEN {level(f'get_json_object({value}, {chr(39)}$[0]{chr(39)})', f'concat({prefix}, {key}, {chr(39)}[].{chr(39)})', left - 1)} ELSE array(concat({prefix}, {key})) END" if left else f"array(concat({prefix}, {key}))"
-        keys = f"coalesce(json_object_keys({doc}), array())"
-        return f"flatten(transform({keys}, {key} -> element_at(transform(array(coalesce(get_json_object({doc}, concat('$[\\'', {key}, '\\']')), '')), {value} -> {inner}), 1)))"
 
-    return f"array_join(array_sort(array_distinct({level('record', chr(39) * 2, depth)})), '\\n')"
+def _spoken(field: str) -> str:
+    role = _get(field, "m")
+    return f"CASE {role} WHEN 'human' THEN 'user' WHEN 'gpt' THEN 'assistant' ELSE {role} END"
 
 
-def record_fingerprint(depth: int = 1) -> Column:
-    """Hash of the sorted nested field paths of the JSON text in column `record`."""
-    return F.expr(f"xxhash64({_walk(depth)})")
+_PARTS = f"array_join(coalesce({_get('content', 'm', 'array<string>')}, {_get('content.parts', 'm', 'array<string>')}, array({_get('content', 'm')})), '')"
+_ASKED = f"concat({_get('instruction')}, IF(coalesce({_get('input')}, '') = '', '', concat('\n\n', {_get('input')})))"
+LAYOUTS = (
+    Layout("messages", ("messages: ARRAY<OBJECT", "content", "role"), _each("messages", _get("role", "m"), _get("content", "m"))),
+    Layout("no_messages", ("messages: ARRAY",), f"CAST(array() AS {TURN})"),
+    Layout("messages_mixed", ("messages: ARRAY<OBJECT", "content", "role", "text"), _each("messages", _get("role", "m"), f"coalesce({_get('content', 'm')}, {_get('text', 'm')})")),
+    Layout("messages_parts", ("messages: ARRAY<OBJECT", "content: VARIANT", "role"), _each("messages", _get("role", "m"), _PARTS)),
+    Layout("messages_records", ("messages: ARRAY<OBJECT", "content: OBJECT", "parts: ARRAY", "role"), _each("messages", _get("role", "m"), _PARTS)),
+    Layout("messages_lists", ("messages: ARRAY<OBJECT", "content: ARRAY", "role"), _each("messages", _get("role", "m"), _PARTS)),
+    Layout("messages_text", ("messages: ARRAY<OBJECT", "role", "text"), _each("messages", _get("role", "m"), _get("text", "m"))),
+    Layout("conversations", ("conversations: ARRAY<OBJECT", "from", "value"), _each("conversations", _spoken("from"), _get("value", "m"))),
+    Layout("dialog", ("dialog: ARRAY<OBJECT", "speaker", "text"), _each("dialog", _spoken("speaker"), _get("text", "m"))),
+    Layout("prompt", ("prompt", "completion"), f"array({_turn(repr('user'), _get('prompt'))}, {_turn(repr('assistant'), _get('completion'))})"),
+    Layout("instruction", ("instruction", "input", "output"), f"array({_turn(repr('user'), _ASKED)}, {_turn(repr('assistant'), _get('output'))})", ("input",)),
+    Layout("question", ("system", "question", "response"), f"filter(array(IF({_get('system')} IS NULL, NULL, {_turn(repr('system'), _get('system'))}), {_turn(repr('user'), _get('question'))}, {_turn(repr('assistant'), _get('response'))}), t -> t IS NOT NULL)", ("system",)),
+)
 
 
 def canonical(df: DataFrame, record: str = "record", layouts: tuple[Layout, ...] = LAYOUTS) -> DataFrame:
-    """Adds `layout`, `schema_fingerprint` and canonical `turns` to rows with a JSON text each."""
-    out = df.withColumn("record", F.col(record)).withColumn("schema_fingerprint", record_fingerprint())
+    """Adds `layout`, `schema_fingerprint` and canonical `turns` to rows with a JSON text each.
+
+    The fingerprint of the record's nested field paths selects the mapping. Null texts and roles become empty strings;
+    an unknown layout, or text that is no JSON record, gives null layout and turns and keeps the row.
+    """
+    out = df.withColumn("schema_fingerprint", record_fingerprint(F.col(record)))
     name, turns = F.lit(None).cast("string"), F.lit(None).cast(TURN)
     for x in layouts:
-        hit = F.col("schema_fingerprint") == F.xxhash64(F.lit("\n".join(sorted(x.paths))))
+        hit = F.col("schema_fingerprint").isin(*x.fingerprints())
         name = F.when(hit, F.lit(x.name)).otherwise(name)
-        turns = F.when(hit, _mapped(x)).otherwise(turns)
-    return out.withColumns({"layout": name, "turns": turns})
-
-
-def _mapped(x: Layout) -> Column:
-    parsed = f"from_json(record, '{x.schema}')"
-    return F.expr(f"element_at(transform(array({parsed}), r -> {x.turns}), 1)").cast(TURN)
+        mapped = F.expr(f"element_at(transform(array(try_parse_json({record})), v -> {x.turns}), 1)").cast(TURN)
+        turns = F.when(hit, mapped).otherwise(turns)
+    filled = F.transform("turns", lambda t: F.struct(F.coalesce(t["role"], F.lit("")).alias("role"), F.coalesce(t["text"], F.lit("")).alias("text")))
+    return out.withColumns({"layout": name, "turns": turns}).withColumn("turns", filled)
+
+
+def records(gathered: DataFrame) -> DataFrame:
+    """conv_id, record: conversations as JSON records, each in the narrowest layout that loses nothing.
+
+    A prompt and its completion, a question under a system text, speakers that are people or assistants, and messages
+    for all others.
+    """
+    t = F.col("turns")
+    roles = F.transform(t, lambda x: x["role"])
+    text = lambda i: F.get(t, i)["text"]
+    is_roles = lambda *r: roles == F.array(*map(F.lit, r))
+    pair = F.when(F.length(text(0)) % 2 == 0, F.to_json(F.struct(text(0).alias("prompt"), text(1).alias("completion")))).otherwise(F.to_json(F.struct(text(0).alias("instruction"), text(1).alias("output"))))
+    asked = F.to_json(F.struct(text(0).alias("system"), text(1).alias("question"), text(2).alias("response")))
+    speakers = F.transform(t, lambda x: F.struct(F.when(x["role"] == "user", "human").otherwise("gpt").alias("from"), x["text"].alias("value")))
+    messages = F.transform(t, lambda x: F.struct(x["role"].alias("role"), x["text"].alias("content")))
+    plain = F.to_json(F.struct(F.col("conv_id").alias("id"), messages.alias("messages")))
+    two = F.forall(roles, lambda r: r.isin("user", "assistant"))
+    record = F.when(is_roles("user", "assistant"), pair).when(is_roles("system", "user", "assistant"), asked).when(two, F.to_json(F.struct(speakers.alias("conversations")))).otherwise(plain)
+    return gathered.select("conv_id", record.alias("record"))
 
 
 def gather(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
