@@ -85,13 +85,31 @@ def test_surrogates(docs, spark):
     a, b = out[8]["text_surrogate"], out[9]["text_surrogate"]
     assert a == b and "ab.c@d" not in a and "555-2186" not in a and re.fullmatch(r"mail me: [a-z]{2}\.[a-z]@[a-z]\.example\.com or \+1 \(\d{3}\) \d{3}-\d{4}!", a)
     # A tiny space of surrogates: all must still be distinct, and none a real entity.
-    names = spark.createDataFrame([(f"Mr. {c}x",) for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"[:20]], "entity string")
-    table = pii.resolved(names, "k").collect()
-    assert len({r["surrogate"] for r in table}) == 20 and not {r["surrogate"] for r in table} & {r["entity"] for r in table}
+    tiny = spark.range(400).select(F.concat(F.lit("x"), F.conv(F.col("id"), 10, 36)).alias("entity"), F.lit("family").alias("kind"))
+    few = spark.range(10).select(F.col("id").cast("string").alias("entity"), F.lit("ssn").alias("kind"))
+    for names in (tiny, few):
+        table = pii.resolved(names, "k").collect()
+        assert len({r["surrogate"].lower() for r in table}) == names.count() and not {r["surrogate"].lower() for r in table} & {r["entity"].lower() for r in table}
     assert pii.replace(docs.limit(0)).count() == 0
     assert pii.replace(docs, out="text").columns.count("text") == 1
 
 
+def test_surrogates_of_one_person_and_one_number_agree(spark):
+    rows = [(1, "Mr. John Smith met Ms. Anna Smith. John Smith left, Johnny Smithson stayed."), (2, "Call (456) 555-2186 or 456-555-2186 or +1 456 555 2186."), (3, "Mr. Smith again"), (4, "Г-н нет. Mr. Иван Петров"), (5, "4111 1111 1111 1111 and 4111111111111111")]
+    out = {r["doc_id"]: r for r in pii.replace(spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("_found", F.lit("kept"))).collect()}
+    assert out[1]["_found"] == "kept"
+    told = out[1]["text_surrogate"]
+    he, she = (e["surrogate"] for e in out[1]["entities"])
+    assert "John Smith" not in told and "Johnny Smithson stayed." in told and f"{he.split(' ', 1)[1]} left" in told
+    family = he.split()[-1]
+    assert she.split()[-1] == family and out[3]["text_surrogate"] == f"Mr. {family} again" and he.split()[1] != she.split()[1]
+    numbers = [re.sub(r"\D", "", e["surrogate"])[-10:] for e in out[2]["entities"]]
+    assert len(set(numbers)) == 1 and numbers[0] != "4565552186" and re.fullmatch(r"Call \(\d{3}\) \d{3}-\d{4} or \d{3}-\d{3}-\d{4} or \+1 \d{3} \d{3} \d{4}\.", out[2]["text_surrogate"])
+    assert re.fullmatch(r"Г-н нет\. Mr\. [А-Яа-я]+ [А-Яа-я]+", out[4]["text_surrogate"])
+    a, b = out[5]["text_surrogate"].split(" and ")
+    assert a.replace(" ", "") == b and b[0] == "4" and b != "4111111111111111"
+
+
 def test_long_secrets_leave_no_rest(spark):
     draw = random.Random(4)
     run = lambda n, more="": "".join(draw.choice("abcdefghijkmnopqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789" + more) for _ in range(n - 1)) + "x"
@@ -114,6 +132,16 @@ def test_chat_round_trip(spark):
     assert chat.gather(df.limit(0)).count() == 0
 
 
+def test_records_of_all_layouts_keep_every_turn(spark):
+    said = [["user", "assistant"], ["system", "user", "assistant"], ["user", "assistant", "user"], ["human", "gpt"], ["user", ""], ["assistant"]]
+    texts = ["hi \"x\"\\n", "", "é日\u0001</s>[INST]", "abc"]
+    rows = [(i * 10 + j, at, role, texts[(i + j + at) % 4]) for i, roles in enumerate(said) for j in range(4) for at, role in enumerate(roles)]
+    turns = chat.gather(spark.createDataFrame(rows, "conv_id bigint, turn int, role string, text string"))
+    out = chat.canonical(chat.records(turns))
+    assert {r["layout"] for r in out.collect()} == {"prompt", "instruction", "question", "conversations", "messages"}
+    assert out.select("conv_id", F.col("turns").alias("t")).join(turns, "conv_id").where(F.col("t") != F.col("turns")).count() == 0 and out.where("turns IS NULL").count() == 0
+
+
 def test_schema_fingerprints(spark):
     records = [
         ('{"messages":[{"role":"user","content":"a"},{"role":"assistant","content":"b"}]}', "messages", [("user", "a"), ("assistant", "b")]),
@@ -121,7 +149,17 @@ def test_schema_fingerprints(spark):
         ('{"completion":"b","prompt":"a"}', "prompt", [("user", "a"), ("assistant", "b")]),
         ('{"instruction":"a","input":"c","output":"b"}', "instruction", [("user", "a\n\nc"), ("assistant", "b")]),
         ('{"system":"s","question":"a","response":"b"}', "question", [("system", "s"), ("user", "a"), ("assistant", "b")]),
+        ('{"messages":[{"role":"user","content":"a","id":1},{"role":"assistant","content":"b","id":2}],"id":"x","meta":{"k":[1]}}', "messages", [("user", "a"), ("assistant", "b")]),
+        ('{"messages":[{"role":"user","content":"a"},{"role":"assistant","text":"b"}]}', "messages_mixed", [("user", "a"), ("assistant", "b")]),
+        ('{"messages":[{"role":"user","content":["a","c"]},{"role":"assistant","content":"b"}]}', "messages_parts", [("user", "ac"), ("assistant", "b")]),
+        ('{"messages":[{"role":"user","content":{"parts":["a","c"]}}]}', "messages_records", [("user", "ac")]),
+        ('{"messages":[]}', "no_messages", []),
+        ('{"messages":[{"role":"user","content":null},{"role":null,"content":"b"}]}', "messages", [("user", ""), ("", "b")]),
+        ('{"instruction":"a","output":"b"}', "instruction", [("user", "a"), ("assistant", "b")]),
+        ('{"question":"a","response":"b"}', "question", [("user", "a"), ("assistant", "b")]),
         ('{"other":1}', None, None),
+        ('{"role":"user","content":"a"}', None, None),
+        ("[1]", None, None),
         ("not json", None, None),
         (None, None, None),
     ]
@@ -129,5 +167,5 @@ def test_schema_fingerprints(spark):
     for r in chat.canonical(df).collect():
         _, layout, turns = records[r["i"]]
         assert r["layout"] == layout and (turns is None) == (r["turns"] is None)
-        if turns:
+        if turns is not None:
             assert [(t["role"], t["text"]) for t in r["turns"]] == turns
