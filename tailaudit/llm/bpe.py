@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 
 from .common import cut, in_arrow
 
-BLOCK_BYTES = 32 << 20
+BLOCK_BYTES, SLICE = 32 << 20, 1 << 18
 VOCABULARY = "word_bpe_49k.json"
 
 
@@ -85,7 +85,7 @@ def _unpacked(data: bytes) -> list[np.ndarray]:
         n = int.from_bytes(data[at : at + 4], "little")
         planes.append(np.frombuffer(large.decompress(data[at + 4 : at + 4 + n]), np.uint8))
         at += 4 + n
-    return [np.ascontiguousarray(np.stack(planes[i : i + 4], axis=1)).view("<u4").ravel().astype(np.int64) for i in range(0, len(planes), 4)]
+    return [np.ascontiguousarray(np.stack(planes[i : i + 4], axis=1)).view("<i4").ravel() for i in range(0, len(planes), 4)]
 
 
 def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataFrame:
@@ -176,18 +176,20 @@ def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, k
         order = np.argsort(part, kind="stable").tolist()
         owner, sizes, places = _unpacked(data[order[0]])
         lists = [_unpacked(data[i]) for i in order[1:]]
-        n_ids = np.zeros(len(owner), np.int64)
+        n_ids, first = np.zeros(len(owner), np.int32), np.empty(len(owner), np.int32)
         dealt = np.argsort(owner, kind="stable")
-        n_ids[dealt] = np.concatenate([np.zeros(0, np.int64), *(x[0] for x in lists)])
-        flat = np.concatenate([np.zeros(0, np.int64), *(x[1] for x in lists)]).astype(np.int32)
-        first = np.empty(len(owner), np.int64)
+        n_ids[dealt] = np.concatenate([np.zeros(0, np.int32), *(x[0] for x in lists)])
+        flat = np.concatenate([np.zeros(0, np.int32), *(x[1] for x in lists)])
         first[dealt] = np.cumsum(n_ids[dealt]) - n_ids[dealt]
-        n = n_ids[places]
-        ends = np.concatenate([[0], np.cumsum(n)])
-        got = flat[np.repeat(first[places] - ends[:-1], n) + np.arange(ends[-1])]
-        bounds = ends[np.concatenate([[0], np.cumsum(sizes)])]
+        got, last = [np.zeros(0, np.int32)], np.zeros(len(places) + 1, np.int32)
+        np.cumsum(n_ids[places], out=last[1:])
+        for at in range(0, len(places), SLICE):
+            n = n_ids[places[at : at + SLICE]]
+            start = first[places[at : at + SLICE]] - (np.cumsum(n) - n)
+            got.append(flat[np.repeat(start, n) + np.arange(n.sum())])
+        bounds = last[np.concatenate([[0], np.cumsum(sizes)])]
         rows = table.column("rows").combine_chunks().take(pa.array(order[:1])).flatten()
-        return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(got))})
+        return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate(got)))})
 
     both = made.where("part < 0").unionByName(ids)
     row = made.schema["rows"].dataType.elementType
