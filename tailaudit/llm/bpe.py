@@ -26,9 +26,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, in_arrow
+from .common import cut, cut_in_two, drop_cut, in_arrow, release, trim
 
-BLOCK_BYTES, SLICE = 32 << 20, 1 << 18
+BLOCK_BYTES, SLICE = 16 << 20, 1 << 18
 VOCABULARY = "word_bpe_49k.json"
 
 
@@ -137,6 +137,8 @@ def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataF
                 rows.append(batch.column(0).slice(start))
         if texts:
             yield from flush()
+        del index, texts, rows
+        trim()
 
     kind = T.StructType([T.StructField(f.name, f.dataType) for f in given.schema["row"].dataType.fields])
     schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("data", T.BinaryType()), T.StructField("rows", T.ArrayType(kind))])
@@ -168,8 +170,10 @@ def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, k
     """The columns `keep` of each row (all, unless stated) and `ids`."""
     spark = docs.sparkSession
     keep = [c for c in (docs.columns if keep is None else keep) if c.lower() != "ids"]
-    made = cut(word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))))
-    ids = word_ids(made.where("part >= 0"), vocabulary or vocabulary_text()).withColumn("rows", F.lit(None).cast(made.schema["rows"].dataType))
+    lists, made = cut_in_two(word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))), "part < 0")
+    ids = cut(word_ids(lists, vocabulary or vocabulary_text())).withColumn("rows", F.lit(None).cast(made.schema["rows"].dataType))
+    drop_cut(lists)
+    release(spark)
 
     def join(table: pa.Table) -> pa.Table:
         part, data = table.column("part").to_numpy(), table.column("data").to_pylist()
@@ -191,7 +195,7 @@ def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, k
         rows = table.column("rows").combine_chunks().take(pa.array(order[:1])).flatten()
         return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate(got)))})
 
-    both = made.where("part < 0").unionByName(ids)
+    both = made.unionByName(ids)
     row = made.schema["rows"].dataType.elementType
     out = both.groupBy("block").applyInArrow(join, T.StructType([T.StructField("row", row), T.StructField("ids", T.ArrayType(T.IntegerType()))]))
     return out.select("row.*", "ids")

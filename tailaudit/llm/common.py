@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -48,6 +49,35 @@ def drop_cut(df: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def cut_in_two(df: DataFrame, condition: str) -> tuple[DataFrame, DataFrame]:
+    """As cut, the rows for which the condition does not hold and those for which it does, as two frames written at once."""
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
+    df.withColumn("_second", F.expr(condition)).write.partitionBy("_second").parquet(path)
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    there = [x for x in ("false", "true") if folder.exists(spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_second={x}"))]
+    read = {x: spark.read.schema(df.schema).parquet(f"{path}/_second={x}") if x in there else spark.createDataFrame([], df.schema) for x in ("false", "true")}
+    return read["false"], read["true"]
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of frames that are no longer referenced."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
+def trim() -> None:
+    """Gives memory that a Python worker has freed back to the system, as workers live on between tasks."""
+    import ctypes
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library; nothing to give back
+
+
 def row_key(*columns: str) -> Column:
     """A 64-bit key of a row's content. Rows that agree in these columns share it, and share every result too."""
     return F.xxhash64(*columns)

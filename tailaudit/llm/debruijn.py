@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from . import repeats
-from .common import cut, drop_cut, in_arrow
+from .common import cut, drop_cut, in_arrow, release
 
 WINDOW, K = 35, 8
 BLOCK = ["b1", "b2"]
@@ -72,7 +72,7 @@ def chains(again: DataFrame, docs: DataFrame, text: str, window: int) -> DataFra
     branching = blocks.groupBy("gram").agg(F.count(F.lit(1)).alias("m"), F.min("n").alias("least")).where("m > 1 AND least = 1").select("gram")
     apart = blocks.join(branching, "gram").withColumn("weight", F.least("n", F.lit(2)))
     edges = cut(_edges(apart, docs, text, window))
-    repeats.release(docs.sparkSession)
+    release(docs.sparkSession)
     spot = F.struct("key", "place")
     often = edges.groupBy("e1", "e2").agg(F.sum("weight").alias("n"), F.min(spot).alias("lo"), F.max(spot).alias("hi")).where("n > 1")
     hits = edges.where("weight = 1").join(often, ["e1", "e2"]).withColumn("o", F.when(F.col("lo") == spot, F.col("hi")).otherwise(F.col("lo")))
@@ -114,7 +114,7 @@ def repeated_paths(docs: DataFrame, text: str = "text", window: int = WINDOW, k:
     """The verified paths, the chains (with their path) and the blocks around repeated anchors; cut to the shared folder."""
     again = repeats.repeated(docs, text, "word", window, k)
     pieces = cut(compacted(chains(again, docs, text, window)).withColumn("name", F.xxhash64("path")))
-    repeats.release(docs.sparkSession)
+    release(docs.sparkSession)
     ends = pieces.groupBy("name").agg(F.min(F.struct("place", "key", "other", "there")).alias("s"), F.max(F.col("place") + F.col("length")).alias("end"))
     paths = ends.select("name", "s.key", "s.place", "s.other", "s.there", (F.col("end") - F.col("s.place")).alias("length"))
     return cut(verified(paths, docs, text, window)), pieces, again
@@ -128,7 +128,7 @@ def remove_repeats(docs: DataFrame, text: str = "text", window: int = WINDOW, k:
     places = cut(again.join(verdicts, BLOCK).select("key", spans.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans")))
     for done in (paths, pieces, again):
         drop_cut(done)
-    repeats.release(docs.sparkSession)
+    release(docs.sparkSession)
 
     def finish(doc_id: int, body: bytes, own: list | None) -> tuple:
         words = body.split()

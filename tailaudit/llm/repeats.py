@@ -10,7 +10,6 @@ wide - 1 units before the pivot, so that all of them hold the core [pivot, pivot
 
 from __future__ import annotations
 
-import gc
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -21,7 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import rolling
-from .common import cut, drop_cut, in_arrow, row_key
+from .common import cut, drop_cut, in_arrow, release, row_key
 
 BLOCK = "gram bigint, b1 bigint, b2 bigint, key bigint, first int, last int, pivot int, wide int"
 NAMES = [x.split()[0] for x in BLOCK.split(", ")]
@@ -36,12 +35,6 @@ def units(unit: str, text: bytes) -> tuple[np.ndarray, bytes, int]:
     return rolling.BYTE_VALUES[np.frombuffer(text, np.uint8)], text, 1
 
 
-def release(spark) -> None:
-    """Lets Spark delete the shuffle files of frames that are no longer referenced."""
-    gc.collect()
-    spark._jvm.System.gc()
-
-
 def keyed(docs: DataFrame, text: str) -> DataFrame:
     return docs.select(row_key("doc_id", text).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col(text).alias("text"))
 

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import repeats
-from .common import cut, drop_cut
+from .common import cut, drop_cut, release
 
 WINDOW, K, MOST = 200, 60, 20_000
 RUN_BYTES, RANGE_BYTES, SAMPLE_ROWS, EVERY = 24 << 20, 4 << 20, 20_000, 16
@@ -240,14 +240,14 @@ def repeated_windows(docs: DataFrame, text: str, window: int) -> DataFrame:
     copies = pairs.select(name.alias("block"), F.posexplode(F.when(F.col("n") > 1, F.array("a", "z")).otherwise(F.array("a"))).alias("copy", "x"))
     wanted = copies.groupBy("x.key").agg(F.collect_list(F.struct("x.first", "x.last", "x.pivot", "x.wide", "copy", "block")).alias("blocks"))
     runs = cut(_runs(repeats.compressed(docs, text).join(wanted, "key").select("packed", "blocks"), window))
-    repeats.release(spark)
+    release(spark)
     verdicts = cut(merged(runs, window))
     drop_cut(runs)
     own = F.transform("spans", lambda s: F.struct((F.col("first") + s["start"]).alias("start"), (F.col("first") + s["end"]).alias("end")))
     out = cut(again.join(verdicts, ["b1", "b2"]).select("key", own.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans")))
     drop_cut(found)
     drop_cut(verdicts)
-    repeats.release(spark)
+    release(spark)
     return out
 
 
