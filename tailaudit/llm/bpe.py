@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, cut_in_two, drop_cut, in_arrow, release, trim
+from .common import in_arrow, trim
 
 BLOCK_BYTES, SLICE = 16 << 20, 1 << 18
 VOCABULARY = "word_bpe_49k.json"
@@ -88,6 +88,12 @@ def _unpacked(data: bytes) -> list[np.ndarray]:
     return [np.ascontiguousarray(np.stack(planes[i : i + 4], axis=1)).view("<i4").ravel() for i in range(0, len(planes), 4)]
 
 
+def _checksum(data: bytes) -> int:
+    from xxhash import xxh3_64_intdigest
+
+    return xxh3_64_intdigest(data) & 0x7FFFFFFF
+
+
 def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataFrame:
     """block, part, data, rows: a block's distinct words by owner (part from 0, a list of words), and its texts (part -1, positions).
 
@@ -117,7 +123,8 @@ def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataF
             owner = np.fromiter((xxh3_64_intdigest(w) % parts for w in words), np.int64, len(words))
             found, start = np.unique(np.sort(owner), return_index=True)
             lists = [small.compress(b" ".join(words[i] for i in part.tolist())) for part in np.split(np.argsort(owner, kind="stable"), start[1:])] if words else []
-            data = [_packed([owner, np.array([len(t) for t in texts]), rank[places]]), *lists]
+            told = np.array([_checksum(x) for x in lists])
+            data = [_packed([owner, np.array([len(t) for t in texts]), rank[places], told]), *lists]
             rows_of = pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), pa.concat_arrays(rows))
             own = pa.concat_arrays([rows_of, pa.nulls(len(lists), rows_of.type)])
             part = pa.array(np.concatenate([[-1], found]).astype(np.int32))
@@ -125,7 +132,7 @@ def word_lists(docs: DataFrame, text: str, keep: list[str], parts: int) -> DataF
 
         for batch in batches:
             start = 0
-            for at, t in enumerate(batch.column(1).to_pylist()):
+            for at, t in enumerate(x.as_py() for x in batch.column(1)):
                 words = (t or "").encode().split()
                 texts.append(np.fromiter((index.setdefault(w, len(index)) for w in words), np.int32, len(words)))
                 held += len(t or "")
@@ -160,26 +167,32 @@ def word_ids(lists: DataFrame, vocabulary: str) -> DataFrame:
                     if found is None:
                         found = known[w] = np.array(own.word(w.decode()), np.int32)
                     ids.append(found)
-                out.append(_packed([np.array([len(i) for i in ids]), np.concatenate(ids)]))
+                out.append(_packed([np.array([len(i) for i in ids]), np.concatenate(ids), np.array([_checksum(data)])]))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.binary())], names=["block", "part", "data"])
+        known.clear()
+        trim()
 
     return lists.select("block", "part", "data").repartition("part").mapInArrow(run, "block bigint, part int, data binary")
 
 
 def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, keep: list[str] | None = None) -> DataFrame:
-    """The columns `keep` of each row (all, unless stated) and `ids`."""
+    """The columns `keep` of each row (all, unless stated) and `ids`.
+
+    Blocks are made twice, for their lists and for their texts, rather than written; `docs` must read alike both times
+    (a written table does). Checksums of the lists travel with the texts, and a difference stops the job.
+    """
     spark = docs.sparkSession
     keep = [c for c in (docs.columns if keep is None else keep) if c.lower() != "ids"]
-    lists, made = cut_in_two(word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))), "part < 0")
-    ids = cut(word_ids(lists, vocabulary or vocabulary_text())).withColumn("rows", F.lit(None).cast(made.schema["rows"].dataType))
-    drop_cut(lists)
-    release(spark)
+    made = word_lists(docs, text, keep, max(8, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    ids = word_ids(made.where("part >= 0"), vocabulary or vocabulary_text()).withColumn("rows", F.lit(None).cast(made.schema["rows"].dataType))
 
     def join(table: pa.Table) -> pa.Table:
         part, data = table.column("part").to_numpy(), table.column("data").to_pylist()
         order = np.argsort(part, kind="stable").tolist()
-        owner, sizes, places = _unpacked(data[order[0]])
+        owner, sizes, places, told = _unpacked(data[order[0]])
         lists = [_unpacked(data[i]) for i in order[1:]]
+        if [x[2][0] for x in lists] != told.tolist():
+            raise ValueError("the table of texts was not the same when it was read again; write it first")
         n_ids, first = np.zeros(len(owner), np.int32), np.empty(len(owner), np.int32)
         dealt = np.argsort(owner, kind="stable")
         n_ids[dealt] = np.concatenate([np.zeros(0, np.int32), *(x[0] for x in lists)])
@@ -193,9 +206,11 @@ def encode(docs: DataFrame, text: str = "text", vocabulary: str | None = None, k
             got.append(flat[np.repeat(start, n) + np.arange(n.sum())])
         bounds = last[np.concatenate([[0], np.cumsum(sizes)])]
         rows = table.column("rows").combine_chunks().take(pa.array(order[:1])).flatten()
+        del lists, flat, places, data
+        trim()
         return pa.table({"row": rows, "ids": pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate(got)))})
 
-    both = made.unionByName(ids)
+    both = made.where("part < 0").unionByName(ids)
     row = made.schema["rows"].dataType.elementType
     out = both.groupBy("block").applyInArrow(join, T.StructType([T.StructField("row", row), T.StructField("ids", T.ArrayType(T.IntegerType()))]))
     return out.select("row.*", "ids")

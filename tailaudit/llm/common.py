@@ -49,17 +49,6 @@ def drop_cut(df: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def cut_in_two(df: DataFrame, condition: str) -> tuple[DataFrame, DataFrame]:
-    """As cut, the rows for which the condition does not hold and those for which it does, as two frames written at once."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
-    df.withColumn("_second", F.expr(condition)).write.partitionBy("_second").parquet(path)
-    folder = spark._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-    there = [x for x in ("false", "true") if folder.exists(spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_second={x}"))]
-    read = {x: spark.read.schema(df.schema).parquet(f"{path}/_second={x}") if x in there else spark.createDataFrame([], df.schema) for x in ("false", "true")}
-    return read["false"], read["true"]
-
-
 def release(spark: SparkSession) -> None:
     """Lets Spark delete the shuffle files of frames that are no longer referenced."""
     gc.collect()
@@ -95,5 +84,6 @@ def in_arrow(df: DataFrame, schema: str, function: Callable[[pa.RecordBatch], It
             step = max(1, int(batch.num_rows * most / max(most, batch.nbytes)))
             for at in range(0, batch.num_rows, step):
                 yield from function(batch.slice(at, step))
+        trim()
 
     return df.mapInArrow(run, schema)
