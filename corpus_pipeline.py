@@ -1,4 +1,11 @@
-"""A training-corpus pipeline: five operators, each stage written and read again as the next one's documents."""
+"""A training-corpus pipeline: five operators, each stage written and read again as the next one's documents.
+
+Defined results, stage by stage: `quality` scores null and empty texts like any other and drops what scores below one
+half; `near_dedup` treats texts without words as one group and keeps the least id (null ids last) of each group, one of
+repeated rows; `decontaminate` keeps null and empty texts; `surrogates` keeps null texts and every row; `encode` gives
+null and empty texts no ids. Texts are taken whole at any length, empty tables pass through, further columns (whatever
+their names) go at the first stage.
+"""
 
 from __future__ import annotations
 
@@ -8,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tailaudit.llm import bpe, cotrain, decontam, pii, simhash
-from tailaudit.llm.common import read, shared_dir
+from tailaudit.llm.common import drop_cut, read, shared_dir
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -46,10 +53,15 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over `documents`; each result is written as Parquet to the shared folder and read again."""
-    docs = read(spark, sf_dir, "documents")
+    """All stages over `documents`; each result is written as Parquet to the shared folder and read again.
+
+    A stage's folder goes once the next stage is written; the last one stays behind the returned frame.
+    """
+    docs, last = read(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
         path = f"{shared_dir(spark)}/stage-{name}-{uuid.uuid4().hex}"
         stage(spark, docs, sf_dir).write.parquet(path)
-        docs = spark.read.parquet(path)
+        if last is not None:
+            drop_cut(last)
+        docs = last = spark.read.parquet(path)
     return docs
