@@ -17,33 +17,96 @@ def normalised(text: str = "text"):
     return F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{N}]+", " "))
 
 
-def minhash_pairs(docs: DataFrame, width: int = 5, hashes: int = 32, rows: int = 4) -> DataFrame:
-    """(a, b, estimate) of documents that agree in a band of min-hashes; each band's documents are tied to its least id only."""
+#: Min-hashes, and how many of them make a band: a pair at a similarity of 0.8 shares a band with a probability of 0.99997.
+HASHES, ROWS = 80, 4
+
+
+def shingle_sets(docs: DataFrame, width: int = 5) -> DataFrame:
+    """doc_id, s: the distinct shingles of `width` normalised words, hashed; all words of a shorter text; empty texts go."""
     words = F.filter(F.split(normalised(), " "), lambda w: w != "")
-    w = docs.select("doc_id", words.alias("w")).where(F.size("w") >= width)
-    shingles = F.transform(F.sequence(F.lit(1), F.size("w") - (width - 1)), lambda i: F.xxhash64(F.slice("w", i, F.lit(width))))
-    sig = w.withColumn("s", shingles).select("doc_id", F.array(*(F.array_min(F.transform("s", _rehash(k))) for k in range(hashes))).alias("sig"))
-    bands = F.transform(F.sequence(F.lit(0), F.lit(hashes // rows - 1)), lambda b: F.struct(b.alias("b"), F.xxhash64(F.slice("sig", b * rows + 1, F.lit(rows))).alias("h")))
-    spread = sig.select("doc_id", "sig", F.explode(bands).alias("k")).select("doc_id", "sig", "k.b", "k.h")
-    least = spread.groupBy("b", "h").agg(F.min(F.struct("doc_id", "sig")).alias("m"))
-    tied = spread.join(least, ["b", "h"]).where("doc_id <> m.doc_id")
-    same = F.size(F.filter(F.zip_with("sig", F.col("m.sig"), lambda x, y: x == y), lambda v: v))
-    return tied.select(F.col("m.doc_id").alias("a"), F.col("doc_id").alias("b"), (same / hashes).alias("estimate")).distinct()
+    w = docs.select("doc_id", words.alias("w")).where(F.size("w") > 0)
+    starts = F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("w") - (width - 1)))
+    return w.select("doc_id", F.array_sort(F.array_distinct(F.transform(starts, lambda i: F.xxhash64(F.slice("w", i, F.lit(width)))))).alias("s"))
+
+
+def near_classes(docs: DataFrame, width: int = 5, tenths: int = 8, hub_rounds: int = 2) -> DataFrame:
+    """doc_id, class_id (least doc_id): texts linked, directly or through others, by a Jaccard similarity of tenths / 10.
+
+    Equal sets count once. A band's texts are compared with its most frequent one, round by round, and then only those
+    of different classes with each other; whole sets decide every pair.
+    """
+    from tailaudit.plans.storage import cut
+
+    from .graph import components
+
+    sets = cut(shingle_sets(docs, width).withColumn("node", F.xxhash64("s")))
+    nodes = cut(sets.groupBy("node").agg(F.first("s").alias("s"), F.count(F.lit(1)).alias("weight")))
+    sig = F.array(*(F.array_min(F.transform("s", _rehash(k))) for k in range(HASHES)))
+    bands = F.transform(F.sequence(F.lit(0), F.lit(HASHES // ROWS - 1)), lambda b: F.xxhash64(b, F.slice("sig", b * ROWS + 1, F.lit(ROWS))))
+    keyed = nodes.select("node", "weight", sig.alias("sig")).select("node", "weight", F.explode(bands).alias("key"))
+    rows = cut(keyed.join(keyed.groupBy("key").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("key"), "key"))
+    links, roots = None, rows.select("node", F.col("node").alias("root")).distinct()
+
+    def linked(found: DataFrame) -> None:
+        nonlocal links, roots
+        side = lambda c: nodes.select(F.col("node").alias(c), F.col("s").alias(f"s_{c}"))
+        common = F.size(F.array_intersect("s_a", "s_b"))
+        pairs = found.select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct().join(side("a"), "a").join(side("b"), "b")
+        new = cut(pairs.where(common * 10 >= (F.size("s_a") + F.size("s_b") - common) * tenths).select("a", "b"))
+        links = new if links is None else links.unionByName(new)
+        roots = cut(components(links))
+
+    def state() -> DataFrame:
+        return rows.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+
+    for _ in range(hub_rounds):
+        now = state()
+        hubs = now.groupBy("key").agg(F.max(F.struct("weight", "node", "root")).alias("h"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi")
+        linked(now.join(hubs.select("key", "h"), "key").where(F.col("root") != F.col("h.root")).select(F.col("node").alias("x"), F.col("h.node").alias("y")))
+    now = state()
+    most = now.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max_by("root", F.struct("c", "root")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("key", "main")
+    mixed = now.join(most, "key")
+    other = mixed.where("root <> main").select("key", F.col("node").alias("x"), F.col("root").alias("x_root"))
+    linked(other.join(mixed, "key").where((F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x") < F.col("node")))).select("x", F.col("node").alias("y")))
+    all_of = sets.select("doc_id", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    return all_of.join(all_of.groupBy("root").agg(F.min("doc_id").alias("class_id")), "root").select("doc_id", "class_id")
 
 
 def _rehash(k: int):
     return lambda x: F.xxhash64(x, F.lit(k))
 
 
+#: Items of fewer words than this are compared with every text, in blocks of at most SHORT_ITEMS.
+LEAST_WORDS, SHORT_ITEMS = 3, 10_000
+
+
 def contained_items(items: DataFrame, docs: DataFrame, width: int = 8) -> DataFrame:
-    """item_id, doc_id of items whose text stands in a document: candidates share the item's first words, then containment decides."""
-    words = lambda c: F.filter(F.split(c, r"\s+"), lambda w: w != "")
-    head = items.where("length(trim(text)) > 0").select("item_id", F.col("text").alias("item"), words(F.col("text")).alias("w")).withColumn("n", F.least(F.lit(width), F.size("w") - 1)).where("n >= 1")
-    probe = head.select("item_id", "item", "n", F.xxhash64(F.slice("w", 1, F.col("n"))).alias("h"))
-    sizes = F.array_sort(F.array_distinct(F.array(*map(F.lit, range(1, width + 1)))))
-    own = docs.select("doc_id", "text", words(F.col("text")).alias("w"))
-    grams = own.select("doc_id", "text", F.explode(F.array_distinct(F.flatten(F.transform(sizes, lambda n: F.when(F.size("w") >= n, F.transform(F.sequence(F.lit(1), F.size("w") - n + 1), lambda i: F.xxhash64(F.slice("w", i, n)))).otherwise(F.array().cast("array<bigint>")))))).alias("h"))
-    return grams.join(F.broadcast(probe), "h").where(F.contains("text", F.col("item"))).select("item_id", "doc_id").distinct()
+    """item_id, doc_id of items whose text stands in a document.
+
+    An item's words but its first and last stand whole in any text that holds it, so up to `width` of them make the
+    probe, and containment decides. Items without such a word are compared with every text (a stated set, in blocks).
+    """
+    words = lambda c: F.regexp_extract_all(c, F.lit(r"([\p{L}\p{N}]+)"), F.lit(1))
+    own = items.where("length(trim(text)) > 0").select("item_id", F.col("text").alias("item"), words(F.col("text")).alias("w"))
+    long = own.where(F.size("w") >= LEAST_WORDS).withColumn("n", F.least(F.lit(width), F.size("w") - 2))
+    probe = long.select("item_id", "n", F.xxhash64(F.slice("w", 2, F.col("n"))).alias("h"))
+    sizes = [r["n"] for r in probe.select("n").distinct().collect()]  # at most `width` numbers
+    texts = docs.select("doc_id", "text").where("text IS NOT NULL")
+    gram = lambda n: F.when(F.size("w") >= n, F.transform(F.sequence(F.lit(1), F.size("w") - n + 1), _gram_at(n))).otherwise(F.array().cast("array<bigint>"))
+    grams = F.array_distinct(F.concat(*(gram(n) for n in sizes))) if sizes else F.array().cast("array<bigint>")
+    hits = texts.select("doc_id", "text", words(F.col("text")).alias("w")).select("doc_id", F.explode(grams).alias("h")).join(probe.select("item_id", "h"), "h").select("doc_id", "item_id").distinct()
+    out = hits.join(texts, "doc_id").join(long.select("item_id", "item"), "item_id").where(F.contains("text", F.col("item"))).select("item_id", "doc_id")
+    short = own.where(F.size("w") < LEAST_WORDS).select("item_id", "item")
+    blocks = -(-short.count() // SHORT_ITEMS)
+    for b in range(blocks):
+        part = short.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b)
+        found = texts.join(F.broadcast(part), F.contains("text", F.col("item"))).select("item_id", "doc_id")
+        out = out.unionByName(found)
+    return out.distinct()
+
+
+def _gram_at(n: int):
+    return lambda i: F.xxhash64(F.slice("w", i, F.lit(n)))
 
 
 def cost(toks: DataFrame, length: int, strides: tuple[int, ...]) -> DataFrame:

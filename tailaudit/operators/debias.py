@@ -6,10 +6,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-#: Matching by structural length spreads over this many length buckets.
-BUCKETS = 64
-
-
 def nearest_members(pieces: DataFrame, within: str | None = None, caliper: int | None = None) -> DataFrame:
     """non_id, mem_id, gap: each non-member with the member of nearest n_struct (ties: the smaller length, then id).
 
@@ -36,20 +32,31 @@ def nearest_members(pieces: DataFrame, within: str | None = None, caliper: int |
     return out if caliper is None else out.where(F.col("gap") <= caliper)
 
 
-def greedy_pairs(pieces: DataFrame, rounds: int = 10) -> DataFrame:
-    """Matching without replacement: rounds of nearest matching in which each member keeps its closest non-member."""
+def greedy_pairs(pieces: DataFrame) -> DataFrame:
+    """Matching without replacement, in rounds until no pair is left.
+
+    A round finds each free non-member's nearest free length; the n-th non-member of a length (by gap, then id) gets its
+    n-th member, so that a round fills every length and their number bounds the rounds.
+    """
     from tailaudit.plans.storage import cut
 
-    left, done = cut(pieces.select("piece_id", "is_member", "n_struct")), None
-    for _ in range(rounds):
-        found = nearest_members(left)
-        kept = cut(found.groupBy("mem_id").agg(F.min(F.struct("gap", "non_id")).alias("x")).select(F.col("x.non_id").alias("non_id"), "mem_id", F.col("x.gap").alias("gap")))
+    left, done = cut(pieces.where("n_struct > 0").select("piece_id", "is_member", "n_struct")), None
+    while True:
+        found = nearest_members(left).join(left.select(F.col("piece_id").alias("mem_id"), "n_struct"), "mem_id")
+        asked = found.withColumn("r", F.row_number().over(Window.partitionBy("n_struct").orderBy("gap", "non_id")))
+        free = left.where("is_member").select("n_struct", F.col("piece_id").alias("mem_id"), F.row_number().over(Window.partitionBy("n_struct").orderBy("piece_id")).alias("r"))
+        kept = cut(asked.drop("mem_id").join(free, ["n_struct", "r"]).select("non_id", "mem_id", "gap"))
         if kept.isEmpty():
-            break
+            return kept if done is None else done
         done = kept if done is None else done.unionByName(kept)
-        gone = kept.select(F.explode(F.array("non_id", "mem_id")).alias("piece_id"))
-        left = cut(left.join(gone, "piece_id", "left_anti"))
-    return done if done is not None else nearest_members(pieces)
+        left = cut(left.join(kept.select(F.explode(F.array("non_id", "mem_id")).alias("piece_id")), "piece_id", "left_anti"))
+
+
+def density_pairs(pieces: DataFrame, bins: int = 4) -> DataFrame:
+    """Nearest-length matching among pieces of the same quartile of density."""
+    cuts = pieces.where("n_struct > 0").agg(F.expr(f"percentile(density, array({', '.join(str(i / bins) for i in range(1, bins))}))").alias("c")).scalar()
+    binned = pieces.withColumn("_cuts", cuts).withColumn("bin", F.size(F.filter("_cuts", lambda c: F.col("density") > c))).drop("_cuts")
+    return nearest_members(binned, "bin")
 
 
 def match_quality(pieces: DataFrame, pairs: DataFrame) -> DataFrame:

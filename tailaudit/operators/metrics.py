@@ -7,7 +7,7 @@ and each bin is ordered by itself.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -149,11 +149,18 @@ def bootstrap(scored: DataFrame, by: list[str], n_boot: int = 1000, seed: int =
     keys = [*by, "b"]
     table = running_grouped(counts(taken, keys), keys)
     points = table.withColumns({"fpr": (F.col("n_neg") - F.col("q_below")) / F.col("n_neg"), "tpr": (F.col("n_pos") - F.col("m_below")) / F.col("n_pos")})
-    stat = points.groupBy(*keys).agg((F.sum(F.col("m") * (F.col("q_below") + F.col("q") / 2)) / F.max("n_pos") / F.max("n_neg")).alias("auc"), *(F.coalesce(F.max(F.when(F.col("fpr") <= a, F.col("tpr"))), F.lit(0.0)).alias(f"tpr_{round(a * 100)}") for a in (0.01, 0.10)))
-    ends = [(c, q, n) for c in ("auc", "tpr_1", "tpr_10") for q, n in ((0.025, "lo"), (0.975, "hi"))]
+    order = Window.partitionBy(*keys).orderBy("fpr", "tpr")
+    points = points.withColumns({"x0": F.coalesce(F.lag("fpr").over(order), F.lit(0.0)), "y0": F.coalesce(F.lag("tpr").over(order), F.lit(0.0))})
+    stat = points.groupBy(*keys).agg((F.sum(F.col("m") * (F.col("q_below") + F.col("q") / 2)) / F.max("n_pos") / F.max("n_neg")).alias("auc"), *(F.coalesce(F.max(F.when(F.col("fpr") <= a, F.col("tpr"))), F.lit(0.0)).alias(f"tpr_{round(a * 100)}") for a in (0.01, 0.10)), F.sum(F.expr(partial_area())).alias("pauc"))
+    ends = [(c, q, n) for c in ("auc", "tpr_1", "tpr_10", "pauc") for q, n in ((0.025, "lo"), (0.975, "hi"))]
     return stat.groupBy(*by).agg(*(F.round(F.expr(f"percentile({c}, {q})"), 6).alias(f"{c}_{n}") for c, q, n in ends))
 
 
+def partial_area(alpha: float = 0.01) -> str:
+    """SQL: the area under one segment from (x0, y0) to (fpr, tpr) for fpr up to alpha."""
+    return f"CASE WHEN x0 < {alpha} THEN (least(fpr, {alpha}) - x0) * (y0 + CASE WHEN fpr <= {alpha} THEN tpr ELSE y0 + (tpr - y0) * ({alpha} - x0) / (fpr - x0) END) / 2 ELSE 0e0 END"
+
+
 def running_grouped(table: DataFrame, by: list[str]) -> DataFrame:
     """As running, where each group is one resample: its ordered scores fit one task."""
     over = Window.partitionBy(*by)
@@ -168,9 +175,13 @@ def poisson_bootstrap(scored: DataFrame, by: list[str], n_boot: int = 200, seed:
     normal = lambda tag, i: F.sqrt(-2 * F.ln(u(tag, i))) * F.cos(2 * 3.141592653589793 * u(tag + 1, i))
     spread = binned.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(n_boot - 1))))
     drawn = spread.withColumns({c: F.greatest(F.lit(0.0), F.round(F.col(c) + F.sqrt(F.col(c).cast("double")) * normal(t, F.col("b")))) for c, t in (("m", 1), ("q", 3))})
-    t = running_grouped(drawn, [*by, "b"])
-    stat = t.groupBy(*by, "b").agg((F.sum(F.col("m") * (F.col("q_below") + F.col("q") / 2)) / F.max("n_pos") / F.max("n_neg")).alias("auc"))
-    return stat.groupBy(*by).agg(F.round(F.expr("percentile(auc, 0.025)"), 6).alias("auc_lo"), F.round(F.expr("percentile(auc, 0.975)"), 6).alias("auc_hi"))
+    keys = [*by, "b"]
+    t = running_grouped(drawn, keys).withColumns({"fpr": (F.col("n_neg") - F.col("q_below")) / F.col("n_neg"), "tpr": (F.col("n_pos") - F.col("m_below")) / F.col("n_pos")})
+    order = Window.partitionBy(*keys).orderBy("fpr", "tpr")
+    t = t.withColumns({"x0": F.coalesce(F.lag("fpr").over(order), F.lit(0.0)), "y0": F.coalesce(F.lag("tpr").over(order), F.lit(0.0))})
+    stat = t.groupBy(*keys).agg((F.sum(F.col("m") * (F.col("q_below") + F.col("q") / 2)) / F.max("n_pos") / F.max("n_neg")).alias("auc"), *(F.coalesce(F.max(F.when(F.col("fpr") <= a, F.col("tpr"))), F.lit(0.0)).alias(f"tpr_{round(a * 100)}") for a in ALPHAS), F.sum(F.expr(partial_area())).alias("pauc"))
+    ends = [(c, q, n) for c in ("auc", "tpr_1", "tpr_5", "tpr_10", "pauc") for q, n in ((0.025, "lo"), (0.975, "hi"))]
+    return stat.groupBy(*by).agg(*(F.round(F.expr(f"percentile({c}, {q})"), 6).alias(f"{c}_{n}") for c, q, n in ends))
 
 
 def within_pairs(scored: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -181,5 +192,9 @@ def within_pairs(scored: DataFrame, pairs: DataFrame) -> DataFrame:
     return j.groupBy("method").agg(F.count(F.lit(1)).alias("n_pairs"), F.round(F.avg(F.when(F.col("s_mem") > F.col("s_non"), 1.0).when(F.col("s_mem") == F.col("s_non"), 0.5).otherwise(0.0)), 6).alias("within_pair"))
 
 
-def share(condition: Column) -> Column:
-    return F.avg(condition.cast("double"))
+
+def tpr_differences(report: DataFrame, by: list[str], pairs: list[tuple[str, str]]) -> DataFrame:
+    """Absolute differences of two methods' detection rates at the same target rate of false alarms; `report` is np_report's."""
+    wanted = F.broadcast(report.sparkSession.createDataFrame(pairs, "method_a string, method_b string"))
+    a, b = (report.select(*by, "alpha", F.col("method").alias(f"method_{x}"), F.col("tpr").alias(f"tpr_{x}")) for x in "ab")
+    return a.join(wanted, "method_a").join(b, [*by, "alpha", "method_b"]).select(*by, "alpha", "method_a", "method_b", F.round(F.abs(F.col("tpr_a") - F.col("tpr_b")), 6).alias("tpr_difference"), (F.col("tpr_a") > F.col("tpr_b")).alias("a_ahead"))

@@ -6,7 +6,7 @@ counts; lower orders are sums of that table. Token rows meet the model in one jo
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -23,6 +23,25 @@ def loss_sql(w: str = "1e0") -> str:
     return f"CAST(round(-ln({p3}) * 1000000) AS BIGINT)"
 
 
+#: A token is frequent if it is at least one in so many of all; so there are at most as many frequent ones.
+HEAD = 65_536
+
+
+def _counted(rows: DataFrame, counts: DataFrame, key: str, total: Column) -> DataFrame:
+    """rows joined with `counts` (one row per key) where a frequent key's rows stay where they are.
+
+    The frequent keys, at most HEAD by their definition, are broadcast; any other row is dealt by its key. Rows of
+    frequent keys take part in that exchange under keys of their own, spread and without a partner.
+    """
+    value = counts.columns[-1]
+    often = F.col(value) * HEAD >= total
+    head = F.broadcast(counts.where(often).withColumnRenamed(value, "_head"))
+    spread = F.concat(F.lit("\0"), F.pmod(F.xxhash64(*GRAM), F.lit(4096)).cast("string"))
+    out = rows.join(head, key, "left").withColumn("_key", F.when(F.col("_head").isNull(), F.col(key)).otherwise(spread))
+    rest = counts.where(~often).select(F.col(key).alias("_key"), value)
+    return out.join(rest, "_key", "left").withColumn(value, F.coalesce("_head", value)).drop("_key", "_head")
+
+
 def fit(tokens: DataFrame, train: str = "is_member") -> DataFrame:
     """Every trigram of `tokens` with its counts among the rows where `train` holds: h2, h1, tok, c3, c2, c1, d2, d1, total, vocab."""
     grams = tokens.groupBy(*GRAM).agg(F.sum(F.when(F.expr(train), 1).otherwise(0)).alias("c3"))
@@ -30,9 +49,10 @@ def fit(tokens: DataFrame, train: str = "is_member") -> DataFrame:
     one = two.groupBy("tok").agg(F.sum("c2").alias("c1"))
     after2 = grams.groupBy("h2", "h1").agg(F.sum("c3").alias("d2"))
     after1 = two.groupBy("h1").agg(F.sum("c2").alias("d1"))
-    whole = one.agg(F.struct(F.sum("c1").alias("total"), F.sum(F.when(F.col("c1") > 0, 1).otherwise(0)).alias("vocab")).alias("w")).scalar()
-    joined = grams.join(two, ["h1", "tok"]).join(one, "tok").join(after2, ["h2", "h1"]).join(after1, "h1")
-    return joined.withColumn("w", whole).withColumns({"total": F.col("w.total"), "vocab": F.col("w.vocab")}).drop("w")
+    whole = one.agg(F.struct(F.sum("c1").alias("total"), F.sum(F.when(F.col("c1") > 0, 1).otherwise(0)).alias("vocab")).alias("w"))
+    joined = grams.join(two, ["h1", "tok"]).join(after2, ["h2", "h1"])
+    joined = _counted(_counted(joined, one, "tok", whole.scalar()["total"]), after1, "h1", whole.scalar()["total"])
+    return joined.withColumn("w", whole.scalar()).withColumns({"total": F.col("w.total"), "vocab": F.col("w.vocab")}).drop("w")
 
 
 def score(tokens: DataFrame, model: DataFrame, keep: str = "off > 0") -> DataFrame:
@@ -55,11 +75,6 @@ def reversed_contexts(tokens: DataFrame) -> DataFrame:
     return tokens.withColumns({"h1": F.coalesce(F.lead("tok", 1).over(by), F.lit(START)), "h2": F.coalesce(F.lead("tok", 2).over(by), F.lit(START)), "off": F.row_number().over(back) - 1})
 
 
-def perplexity(losses: DataFrame) -> DataFrame:
-    """exp of the mean loss of the rows, one row."""
-    return losses.agg(F.exp(F.avg("nll_u") / 1e6).alias("perplexity"))
-
-
 def sampled(losses: DataFrame, draws: int, seed: int) -> DataFrame:
     """nll_u as generation-only access would estimate it: hits among `draws` hash-seeded draws, smoothed."""
     p = F.exp(-F.col("nll_u") / 1e6)

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -32,16 +30,21 @@ def windowed(losses: DataFrame, windows: tuple[tuple[int, int], ...] = WINDOWS,
     by = Window.partitionBy("piece_id")
     rows = losses.select("piece_id", "pos", "nll_u").withColumns({"j": F.row_number().over(by.orderBy("pos")) - 1, "n": F.count(F.lit(1)).over(by)})
     parts = []
-    for w, hop in windows:
+    for i, (w, hop) in enumerate(windows):
         last = F.greatest(F.lit(0), F.floor((F.col("n") - w) / hop))
         low = F.greatest(F.lit(0), F.ceil((F.col("j") - w + 1) / hop))
         high = F.least(F.floor(F.col("j") / hop), last)
-        parts.append(F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<bigint>")))
-    spread = reduce(DataFrame.unionByName, (rows.select("piece_id", "nll_u", F.lit(i).alias("which"), F.explode(p).alias("s")) for i, p in enumerate(parts)))
+        covers = F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<bigint>"))
+        parts.append(F.transform(covers, _window_of(i)))
+    spread = rows.select("piece_id", "nll_u", F.explode(F.concat(*parts)).alias("x")).select("piece_id", "nll_u", "x.which", "x.s")
     each = spread.groupBy("piece_id", "which", "s").agg(F.expr(f"percentile(nll_u, {q})").alias("p"))
     return each.groupBy("piece_id").agg(*(F.max(F.when(F.col("which") == i, F.col("p") / 1e6)).alias(f"p95_{w}") for i, (w, _) in enumerate(windows)))
 
 
+def _window_of(which: int):
+    return lambda s: F.struct(F.lit(which).alias("which"), s.alias("s"))
+
+
 def chunk_p95(losses: DataFrame) -> DataFrame:
     each = losses.groupBy("piece_id", "chunk").agg(F.expr("percentile(nll_u, 0.95)").alias("p"))
     return each.groupBy("piece_id").agg(F.max(F.col("p") / 1e6).alias("hier_chunk_p95"))

@@ -5,12 +5,11 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """The same rows read back from Parquet in spark.checkpoint.dir (a temporary folder only in local mode where none is set)."""
-    spark = df.sparkSession
+def shared(spark: SparkSession) -> str:
+    """The folder in spark.checkpoint.dir (a temporary one only in local mode where none is set)."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         context = spark.sparkContext._jsc.sc()
@@ -19,6 +18,11 @@ def cut(df: DataFrame) -> DataFrame:
                 raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tailaudit-"))
         at = context.getCheckpointDir().get()
-    path = f"{at.rstrip('/')}/cut-{uuid.uuid4().hex}"
+    return at.rstrip("/")
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """The same rows written to the shared folder and read back."""
+    path = f"{shared(df.sparkSession)}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

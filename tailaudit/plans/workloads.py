@@ -175,19 +175,29 @@ for _key, _rep in (("w12_tail_scores", "documents"), ("w13_tail_events", "events
 SWEEP = ((8, 4), (16, 8), (32, 16), (64, 32))
 
 
-@workload("w15_windowed_p95", o.chain(BASE["events"], o.model(), o.losses(), o.windowed(SWEEP), final="SELECT piece_id, " + ", ".join(f"round(p95_{w}, 5) AS p95_{w}" for w, _ in SWEEP) + " FROM " + " JOIN ".join(f"win{w}" + (" USING (piece_id)" if i else "") for i, (w, _) in enumerate(SWEEP))))
-def w15(spark, sf):
-    t = tokens_of(spark, sf, "events")
-    return rounded(tail.windowed(ngram.score(t, ngram.fit(t), "off > 0 AND " + tail.STRUCT), SWEEP), *(f"p95_{w}" for w, _ in SWEEP), places=5)
+def union_sql(reps: tuple[str, ...], sql: Callable[[str], str]) -> str:
+    return "\nUNION ALL\n".join(f"SELECT *, '{rep}' AS rep FROM ({sql(rep)})" for rep in reps)
+
+
+def _p95_sql(rep: str) -> str:
+    return o.chain(BASE[rep], o.model(), o.losses(), o.windowed(SWEEP), final="SELECT piece_id, " + ", ".join(f"round(p95_{w}, 8) AS p95_{w}" for w, _ in SWEEP) + " FROM " + " JOIN ".join(f"win{w}" + (" USING (piece_id)" if i else "") for i, (w, _) in enumerate(SWEEP)))
+
+
+def w15(spark, sf, rep):
+    t = tokens_of(spark, sf, rep)
+    return rounded(tail.windowed(ngram.score(t, ngram.fit(t), "off > 0 AND " + tail.STRUCT), SWEEP), *(f"p95_{w}" for w, _ in SWEEP), places=8)
+
+
+workload("w15_windowed_p95", union_sql(("documents", "events"), _p95_sql))(each(("documents", "events"), w15))
 
 
 _B = ("global_mean", "struct_mean", "perplexity", "top64", "content64", "noise")
 
 
-@workload("w16_baselines", o.chain(*o.stat(BASE["documents"]), final="SELECT piece_id, n_tok, n_struct, n_scored, " + ", ".join(f"round({c}, 5) AS {c}" for c in _B) + ", round(1 - content64, 5) AS content64_inverted FROM stat"))
+@workload("w16_baselines", o.chain(*o.stat(BASE["documents"]), final="SELECT piece_id, n_tok, n_struct, n_scored, " + ", ".join(f"round({c}, 6) AS {c}" for c in _B) + ", round(1 - content64, 6) AS content64_inverted FROM stat"))
 def w16(spark, sf):
     s = audit(spark, sf, stored=False).stat.withColumn("content64_inverted", 1 - F.col("content64"))
-    return rounded(s.select("piece_id", "n_tok", "n_struct", "n_scored", *_B, "content64_inverted"), *_B, "content64_inverted", places=5)
+    return rounded(s.select("piece_id", "n_tok", "n_struct", "n_scored", *_B, "content64_inverted"), *_B, "content64_inverted")
 
 
 # -- debiasing --------------------------------------------------------------------------------------------------
@@ -195,9 +205,15 @@ def w16(spark, sf):
 _LEN = [BASE["documents"], o.lengths(), "stat AS (SELECT * FROM lengths)", o.PAIRS]
 
 
-@workload("w17_length_match", o.chain(*_LEN, final="SELECT non_id, mem_id, gap FROM pairs"))
-def w17(spark, sf):
-    return debias.nearest_members(tail.lengths(tokens_of(spark, sf, "documents"))).select("non_id", "mem_id", "gap")
+def _match_sql(rep: str) -> str:
+    return o.chain(BASE[rep], o.lengths(), "stat AS (SELECT * FROM lengths)", o.PAIRS, final="SELECT non_id, mem_id, gap FROM pairs")
+
+
+def w17(spark, sf, rep):
+    return debias.nearest_members(tail.lengths(tokens_of(spark, sf, rep))).select("non_id", "mem_id", "gap")
+
+
+workload("w17_length_match", union_sql(("documents", "events", "orders"), _match_sql))(each(("documents", "events", "orders"), w17))
 
 
 @workload("w17_match_quality", o.chain(*_LEN, final="""SELECT count(*) AS n_pairs, round(avg(gap), 6) AS gap_mean, quantile_cont(gap, 0.95) AS gap_p95, max(gap) AS gap_max, count(DISTINCT mem_id) AS members_used,
@@ -269,6 +285,16 @@ def w22(spark, sf):
     return metrics.np_report(a.views(), metrics.folds(a.stat), MV)
 
 
+_PAIRS_OF = [("struct_tail_64", "global_mean"), ("struct_tail_64", "content_only_64"), ("struct_tail_64", "struct_mean"), ("global_mean", "random")]
+
+
+@workload("w22_tpr_difference", o.chain(*_view_sql("documents"), o.FOLDS, _NP, """rep AS (SELECT method, view, alpha, round(avg(CASE WHEN is_member THEN CASE WHEN score > tau THEN 1.0 ELSE 0.0 END END), 6) AS tpr FROM dev JOIN tau USING (method, view) WHERE NOT dev GROUP BY ALL)""",
+    "wanted(method_a, method_b) AS (VALUES " + ", ".join(f"('{a}', '{b}')" for a, b in _PAIRS_OF) + ")", final="SELECT a.view, CAST(a.alpha AS DOUBLE) AS alpha, method_a, method_b, round(abs(a.tpr - b.tpr), 6) AS tpr_difference, a.tpr > b.tpr AS a_ahead FROM wanted JOIN rep a ON a.method = method_a JOIN rep b ON b.method = method_b AND a.view = b.view AND a.alpha = b.alpha"))
+def w22d(spark, sf):
+    a = audit(spark, sf)
+    return metrics.tpr_differences(metrics.np_report(a.views(), metrics.folds(a.stat), MV), ["view"], _PAIRS_OF)
+
+
 def _roc_sql(final: str) -> str:
     return o.chain(*_view_sql("documents"), o.ranked("views", "method, view"), o.roc("method, view"), final=final)
 
@@ -300,7 +326,6 @@ def w26(spark, sf):
     return metrics.histogram(audit(spark, sf).scores({"struct_tail_64": "top64"}), ["method"])
 
 
-_PAIRS_OF = [("struct_tail_64", "global_mean"), ("struct_tail_64", "content_only_64"), ("struct_tail_64", "struct_mean"), ("global_mean", "random")]
 _DELONG = """pv AS (SELECT v.method, v.view, piece_id, is_member, CASE WHEN is_member THEN v10 ELSE v01 END AS v FROM views v JOIN place USING (method, view, score)),
 wanted(method_a, method_b) AS (VALUES """ + ", ".join(f"('{a}', '{b}')" for a, b in _PAIRS_OF) + """),
 dv AS (SELECT a.view, method_a, method_b, a.is_member, count(*) AS n, avg(a.v) AS ma, avg(b.v) AS mb, var_samp(a.v - b.v) AS var FROM pv a JOIN wanted ON a.method = method_a JOIN pv b ON b.method = method_b AND a.view = b.view AND a.piece_id = b.piece_id AND a.is_member = b.is_member GROUP BY ALL),
@@ -317,15 +342,17 @@ def w27(spark, sf):
     return metrics.holm(metrics.compare_all(v, ["view"], _PAIRS_OF), ["view"])
 
 
-_BOOT = 200
+_BOOT = 1000
 
 
 @workload("w28_bootstrap_ci", o.chain(*o.stat(BASE["documents"]), o.scores({"struct_tail_64": "top64"}), f"""gs AS (SELECT group_id, row_number() OVER (ORDER BY group_id) AS gno FROM (SELECT DISTINCT group_id FROM scores)),
 bs AS (SELECT method, is_member, score, gno * 2 + CAST(is_member AS INT) AS stratum, row_number() OVER w - 1 AS slot, count(*) OVER (PARTITION BY method, group_id, is_member) AS g FROM scores JOIN gs USING (group_id) WINDOW w AS (PARTITION BY method, group_id, is_member ORDER BY piece_id, score)),
 tk AS (SELECT method, b, stratum, is_member, {metrics.draw_sql()} AS take FROM bs, range({_BOOT}) t(b)),
 rs AS (SELECT tk.method, b, tk.is_member, score FROM tk JOIN (SELECT method, stratum, slot AS take, score FROM bs) USING (method, stratum, take))""",
-    o.ranked("rs", "method, b"), """st AS (SELECT method, b, sum(m * (q_below + q / 2)) / max(n_pos) / max(n_neg) AS auc, coalesce(max((n_pos - m_below) / n_pos) FILTER ((n_neg - q_below) / n_neg <= 0.01), 0) AS tpr_1, coalesce(max((n_pos - m_below) / n_pos) FILTER ((n_neg - q_below) / n_neg <= 0.1), 0) AS tpr_10 FROM run GROUP BY ALL)""",
-    final="SELECT method, " + ", ".join(f"round(quantile_cont({c}, {q}), 6) AS {c}_{n}" for c in ("auc", "tpr_1", "tpr_10") for q, n in ((0.025, "lo"), (0.975, "hi"))) + " FROM st GROUP BY method"))
+    o.ranked("rs", "method, b"), "pt AS (SELECT *, (n_neg - q_below) / n_neg AS fpr, (n_pos - m_below) / n_pos AS tpr FROM run)",
+    "sg AS (SELECT *, coalesce(lag(fpr) OVER w, 0) AS x0, coalesce(lag(tpr) OVER w, 0) AS y0 FROM pt WINDOW w AS (PARTITION BY method, b ORDER BY fpr, tpr))",
+    f"st AS (SELECT method, b, sum(m * (q_below + q / 2)) / max(n_pos) / max(n_neg) AS auc, coalesce(max(tpr) FILTER (fpr <= 0.01), 0) AS tpr_1, coalesce(max(tpr) FILTER (fpr <= 0.1), 0) AS tpr_10, sum({metrics.partial_area()}) AS pauc FROM sg GROUP BY ALL)",
+    final="SELECT method, " + ", ".join(f"round(quantile_cont({c}, {q}), 6) AS {c}_{n}" for c in ("auc", "tpr_1", "tpr_10", "pauc") for q, n in ((0.025, "lo"), (0.975, "hi"))) + " FROM st GROUP BY method"))
 def w28(spark, sf):
     return metrics.bootstrap(audit(spark, sf).scores({"struct_tail_64": "top64"}), ["method"], _BOOT)
 
@@ -375,3 +402,52 @@ def fusion_table(spark, sf, rep):
 
 workload("w31_meta_fusion")(lambda spark, sf: fusion_table(spark, sf, "documents"))
 workload("w31_fusion_events")(lambda spark, sf: fusion_table(spark, sf, "events"))
+
+
+# -- primary endpoint -------------------------------------------------------------------------------------------
+
+ENDPOINT = {"global_mean": "global_mean", "struct_tail_64": "top64"}
+_TESTS = [("struct_tail_64", "global_mean"), ("fusion", "struct_tail_64"), ("tail_and_p95", "struct_tail_64"), ("fusion", "global_mean")]
+
+
+def within_folds(spark: SparkSession, sf: str, rep: str) -> tuple[DataFrame, DataFrame]:
+    """Scores of the baseline, the tail and two fusions under all views, and the folds.
+
+    Scaling, classifier and calibration are fitted on the other folds and applied to the fold held out; each non-member
+    is matched with a member of its own fold.
+    """
+    from .storage import cut
+
+    a = audit(spark, sf, rep, cues=True)
+    folds = cut(metrics.folds(a.stat))
+    scores = a.scores(ENDPOINT).unionByName(fused(a)).unionByName(fused(a, ("top64", "p95_32"), "tail_and_p95"))
+    pairs = debias.nearest_members(a.stat.join(F.broadcast(folds), "group_id"), "fold")
+    return cut(debias.views(scores, pairs, debias.crossfit(scores, folds))), folds
+
+
+def endpoint(spark, sf, rep):
+    """AUC with its interval, detection at 1, 5 and 10 % false alarms on the ROC and by held-out thresholds, and partial area."""
+    v, folds = within_folds(spark, sf, rep)
+    points = metrics.roc(v, MV)
+    held = metrics.np_report(v, folds, MV)
+    rates = held.groupBy(*MV).agg(*(x for a in metrics.ALPHAS for x in (F.max(F.when(F.col("alpha") == a, F.col("tpr"))).alias(f"held_tpr_{round(a * 100)}"), F.max(F.when(F.col("alpha") == a, F.col("realised_fpr"))).alias(f"held_fpr_{round(a * 100)}"))))
+    return metrics.auc(v, MV).join(metrics.tpr_at(points, MV), MV).join(metrics.pauc(points, MV), MV).join(rates, MV, "left")
+
+
+def endpoint_tests(spark, sf, rep):
+    """Paired tests of the fusions, the tail and the baseline with step-down correction, and differences of detection rates."""
+    v, folds = within_folds(spark, sf, rep)
+    tests = metrics.holm(metrics.compare_all(v.where(F.col("view").isin("raw", "calibrated")), ["view"], _TESTS), ["view"])
+    apart = metrics.tpr_differences(metrics.np_report(v, folds, MV), ["view"], _TESTS).groupBy("view", "method_a", "method_b").agg(*(F.max(F.when(F.col("alpha") == a, F.col("tpr_difference"))).alias(f"tpr_difference_{round(a * 100)}") for a in metrics.ALPHAS))
+    return tests.join(apart, ["view", "method_a", "method_b"], "left")
+
+
+for _rep in ("documents", "events"):
+    workload(f"w57_endpoint_{_rep}")(lambda spark, sf, rep=_rep: endpoint(spark, sf, rep))
+    workload(f"w58_endpoint_tests_{_rep}")(lambda spark, sf, rep=_rep: endpoint_tests(spark, sf, rep))
+
+
+@workload("w57_endpoint_bootstrap")
+def w57b(spark, sf):
+    """Intervals of AUC, detection rates and partial area of every method and view, with 1,000 Poisson resamples."""
+    return metrics.poisson_bootstrap(within_folds(spark, sf, "events")[0], MV, 1000)

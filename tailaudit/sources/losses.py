@@ -28,7 +28,18 @@ def read_losses(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFra
     schema = ", ".join(f"{c} {t}" for c, t in CONTRACT.items())
     reader = spark.read.schema(schema)
     frame = reader.csv(path, header=True) if fmt == "csv" else reader.json(path) if fmt == "json" else spark.read.parquet(path)
-    return guard(frame).select("piece_id", "pos", "tok", (-F.col("logprob")).alias("nll"), micro(-F.col("logprob")).alias("nll_u"))
+    return scored(guard(frame))
+
+
+def scored(dump: DataFrame) -> DataFrame:
+    """piece_id, pos, tok, nll, nll_u of a checked dump."""
+    return dump.select("piece_id", "pos", "tok", (-F.col("logprob")).alias("nll"), micro(-F.col("logprob")).alias("nll_u"))
+
+
+def read_forward_passes(spark: SparkSession, path: str) -> DataFrame:
+    """The contract's rows from JSON lines {piece_id, tokens: [{tok, logprob}, ...]}, split and read by Spark."""
+    rows = spark.read.schema("piece_id bigint, tokens array<struct<tok:string,logprob:double>>").json(path)
+    return rows.select("piece_id", F.posexplode("tokens").alias("pos", "t")).select("piece_id", "pos", "t.tok", "t.logprob")
 
 
 class _Part(InputPartition):

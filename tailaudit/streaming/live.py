@@ -1,18 +1,19 @@
 """Live structural tails over an event stream, with state bounded by k losses a piece.
 
-A stream of lattice tokens with losses (joined with the static model) keeps, per piece, the k largest losses;
-the final state equals the batch result. Late rows beyond the watermark are dropped; repeated events are
-dropped inside it.
+A stream of events becomes lattice tokens by a small state per piece; each batch joins the static model, and a table
+keeps, per piece, the k largest losses, so that the last version equals the batch result. Late rows beyond the
+watermark are dropped; repeated events are dropped inside it.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.window import Window
 
 from tailaudit.operators import tokens
 
@@ -44,23 +45,21 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 day") -
     return watermarked(events, delay).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
-def live_tail(events: DataFrame, model: DataFrame, k: int = 64) -> DataFrame:
-    """piece_id, n and the running tail mean, updated whenever a piece has new events.
+TOKENS = "piece_id bigint, pos bigint, off int, tok string, h1 string, h2 string, is_struct boolean"
 
-    `model` has h2, h1, tok and nll_u for the grams of the lattice. The state holds the last event's time and
-    contexts and the k largest losses; events of a piece must arrive in order of time, batch by batch.
+
+def live_tokens(events: DataFrame) -> DataFrame:
+    """Lattice tokens with their contexts, made as events arrive.
+
+    The state of a piece is its last event's time, its position and two tokens; events of a piece must arrive in order
+    of time, batch by batch.
     """
-    table = model.select(*(F.col(c) for c in ("h2", "h1", "tok", "nll_u")))
-    held = {(r["h2"], r["h1"], r["tok"]): r["nll_u"] for r in table.toLocalIterator()} if table.count() <= 2_000_000 else None
-    if held is None:
-        raise ValueError("the model is too large to hold beside the state; join it with token rows first")
-    shared = events.sparkSession.sparkContext.broadcast(held)
     gaps = tokens.GAPS
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        last, pos, h1, h2, top = state.get if state.exists else (None, 0, tokens.START, tokens.START, [])
-        top = list(top)
+        last, pos, h1, h2 = state.get if state.exists else (None, 0, tokens.START, tokens.START)
         for rows in batches:
+            out = []
             for ts, _, kind, value in sorted(rows[["ts", "event_id", "event_type", "value"]].itertuples(index=False, name=None), key=lambda r: (r[0], r[1])):
                 us = ts.value // 1000
                 made = [] if last is not None and us // 86_400_000_000 == last // 86_400_000_000 else [("BAR", True)]
@@ -72,14 +71,38 @@ def live_tail(events: DataFrame, model: DataFrame, k: int = 64) -> DataFrame:
                 last = us
                 for tok, structural in made:
                     off = pos % 1024
-                    a, b = h1 if off >= 1 else tokens.START, h2 if off >= 2 else tokens.START
-                    found = shared.value.get((b, a, tok))
-                    if structural and off > 0 and found is not None:
-                        top.append(int(found))
+                    out.append((key[0], pos, off, tok, h1 if off >= 1 else tokens.START, h2 if off >= 2 else tokens.START, structural))
                     h2, h1, pos = h1, tok, pos + 1
-            top = sorted(top, reverse=True)[:k]
-        state.update((last, pos, h1, h2, top))
-        if top:
-            yield pd.DataFrame({"piece_id": [key[0]], "n": [len(top)], "tail": [sum(top) // len(top) / 1e6]})
+            if out:
+                yield pd.DataFrame(out, columns=["piece_id", "pos", "off", "tok", "h1", "h2", "is_struct"])
+        state.update((last, pos, h1, h2))
+
+    return events.groupBy("user_id").applyInPandasWithState(step, TOKENS, "last bigint, pos bigint, h1 string, h2 string", "append", GroupStateTimeout.NoTimeout)
+
+
+def keep_tails(model: DataFrame, folder: str, k: int = 64) -> Callable[[DataFrame, int], None]:
+    """A foreachBatch sink: joins a batch's structural tokens with the static model (h2, h1, tok, nll_u) and merges each
+    piece's k largest losses into a table, one version per batch; a batch that is run again writes its version again."""
+
+    def merge(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        losses = batch.where("is_struct AND off > 0").join(model, ["h2", "h1", "tok"]).select("piece_id", "pos", "nll_u")
+        if number:
+            losses = losses.unionByName(spark.read.parquet(f"{folder}/version-{number - 1}"))
+        order = Window.partitionBy("piece_id").orderBy(F.desc("nll_u"), "pos")
+        losses.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k).drop("r").write.mode("overwrite").parquet(f"{folder}/version-{number}")
+
+    return merge
+
+
+def tails_of(spark: SparkSession, folder: str, number: int) -> DataFrame:
+    """piece_id, n and the tail mean after batch `number`."""
+    rows = spark.read.parquet(f"{folder}/version-{number}")
+    return rows.groupBy("piece_id").agg(F.count(F.lit(1)).alias("n"), (F.floor(F.sum("nll_u") / F.count(F.lit(1))) / 1e6).alias("tail"))
+
 
-    return events.groupBy("user_id").applyInPandasWithState(step, "piece_id bigint, n int, tail double", "last bigint, pos bigint, h1 string, h2 string, top array<bigint>", "update", GroupStateTimeout.NoTimeout)
+def live_tail(events: DataFrame, model: DataFrame, folder: str, k: int = 64) -> DataFrame:
+    """The tails of all events that a stream holds by now: piece_id, n, tail."""
+    query = live_tokens(events).writeStream.foreachBatch(keep_tails(model.select("h2", "h1", "tok", "nll_u"), folder, k)).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return tails_of(events.sparkSession, folder, query.lastProgress["batchId"])

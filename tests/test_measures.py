@@ -6,11 +6,12 @@ import math
 import random
 import re
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from tailaudit.functions import loss, normal, split
-from tailaudit.operators import debias, decide, evt, fusion, metrics, ngram, tail, tokens
+from tailaudit.operators import audits, debias, decide, evt, fusion, graph, metrics, ngram, tail, tokens
 from tailaudit.plans.audit import tokens_of
 from tailaudit.sources import losses as dumps
 
@@ -168,3 +169,90 @@ def test_plans(spark):
 def test_split_shares():
     own = [eval(split.is_member(str(i))) for i in range(1276)]  # noqa: S307 - the same arithmetic in Python
     assert sum(own) == 962
+
+
+def test_near_classes_equal_brute_force(spark):
+    draw, rows = random.Random(3), []
+    word = lambda: f"w{draw.randrange(3000)}"
+    for _ in range(12):
+        base = [word() for _ in range(draw.choice((20, 80, 200)))]
+        rows += [[word() if draw.random() < draw.choice((0.0, 0.01, 0.04)) else w for w in base] for _ in range(6)]
+    rows += [["only", "four", "words", "here"], ["Only", "four", "words,", "here"], []]
+    sets = [{tuple(x.lower().strip(",") for x in w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in rows]
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i) if sets[i] and 10 * len(sets[i] & sets[j]) >= 8 * len(sets[i] | sets[j])]
+    root = list(range(len(sets)))
+    for _ in root:
+        for i, j in pairs:
+            root[i] = root[j] = min(root[i], root[j])
+    got = {r["doc_id"]: r["class_id"] for r in audits.near_classes(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id bigint, text string")).collect()}
+    assert got == {i: root[i] for i, s in enumerate(sets) if s} and len(pairs) > 50
+
+
+def test_components(spark):
+    edges = [(i, i + 1) for i in range(40)] + [(100, 90), (90, 95), (7, 7)]
+    got = {r["node"]: r["root"] for r in graph.components(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
+    assert got == {i: 0 for i in range(41)} | {90: 90, 95: 90, 100: 90}
+
+
+def test_contained_items(spark):
+    items = spark.createDataFrame([(1, "quantum"), (2, "the quick brown fox jumps"), (3, "not there at all"), (4, " "), (5, "?!")], "item_id bigint, text string")
+    docs = spark.createDataFrame([(1, "a quantum leap"), (2, 'he said "the quick brown fox jumpsuit'), (3, None), (4, "well?!")], "doc_id bigint, text string")
+    assert {(r["item_id"], r["doc_id"]) for r in audits.contained_items(items, docs).collect()} == {(1, 1), (2, 2), (5, 4)}
+
+
+def test_greedy_matching_uses_every_member(spark):
+    rows = [(i, "g", True, 10, 1.0) for i in range(30)] + [(100 + i, "g", False, 10 + i % 2, 1.0) for i in range(40)]
+    df = spark.createDataFrame(rows, "piece_id bigint, group_id string, is_member boolean, n_struct bigint, density double")
+    got = debias.greedy_pairs(df).collect()
+    assert len(got) == 30 == len({r["mem_id"] for r in got}) == len({r["non_id"] for r in got})
+    assert debias.density_pairs(df).count() == 40
+
+
+def test_fusion_equals_plain_newton(spark):
+    draw = random.Random(5)
+    rows = [(i, f"g{i % 10}", draw.random() < 0.6, 5, 1.0, 0.0, 0.0) for i in range(200)]
+    rows = [(*r[:5], draw.gauss(1.0 * r[2], 1), draw.gauss(0.3 * r[2], 2)) for r in rows]
+    stat = spark.createDataFrame(rows, "piece_id bigint, group_id string, is_member boolean, n_struct bigint, density double, a double, b double")
+    folds = {r["group_id"]: r["fold"] for r in metrics.folds(stat).collect()}
+    got = {r["piece_id"]: r["score"] for r in fusion.out_of_fold(stat, metrics.folds(stat), ("a", "b")).collect()}
+    x, y, f = np.array([r[5:] for r in rows]), np.array([r[2] for r in rows], float), np.array([folds[r[1]] for r in rows])
+    for k in range(5):
+        t = f != k
+        z = np.column_stack([(x - x[t].mean(0)) / x[t].std(0), np.ones(len(x))])
+        weight = np.where(y == 1, t.sum() / (2 * y[t].sum()), t.sum() / (2 * (1 - y[t]).sum()))
+        w, penalty = np.zeros(3), np.diag([1.0, 1.0, 0.0])
+        for _ in range(50):
+            p = 1 / (1 + np.exp(-z[t] @ w))
+            w -= np.linalg.solve((z[t] * (weight[t] * p * (1 - p))[:, None]).T @ z[t] + penalty, z[t].T @ (weight[t] * (p - y[t])) + penalty @ w)
+        assert all(abs(got[i] - z[i] @ w) < 1e-4 for i in np.flatnonzero(~t))
+
+
+def test_draws_and_tails_by_other_formulas(spark):
+    # The formulas that both engines share, against their own words in Python.
+    prime = 2147483647
+    got = spark.range(200).selectExpr("id AS b", "7 AS stratum", "id % 13 AS slot", "29 AS g").withColumn("x", F.expr(metrics.draw_sql())).collect()
+    for r in got:
+        x = (r["b"] * 1000003 + 7 * 7919 + r["slot"] * 104729 + 11) % prime
+        assert r["x"] == ((x * 48271 % prime + 12345) * 69621 % prime) % 29
+    counts = spark.createDataFrame([(3, 5, 9, 6, 20, 50, 12)], "c3 int, c2 int, c1 int, d2 int, d1 int, total int, vocab int")
+    p = (9 + 0.1) / (50 + 0.1 * 13)
+    p = (5 + 2 * p) / (20 + 2)
+    p = (3 + 2 * p) / (6 + 2)
+    assert counts.select(F.expr(ngram.loss_sql())).first()[0] == round(-math.log(p) * 1_000_000)
+
+
+def test_loss_dumps_are_read_back(spark, tmp_path):
+    (tmp_path / "passes.json").write_text('{"piece_id": 1, "tokens": [{"tok": "a", "logprob": -0.5}, {"tok": "b", "logprob": -1.5}]}\n')
+    rows = dumps.guard(dumps.read_forward_passes(spark, str(tmp_path / "passes.json")))
+    for fmt in ("parquet", "json", "csv"):
+        getattr(rows.write.option("header", "true"), fmt)(str(tmp_path / fmt))
+        got = dumps.read_losses(spark, str(tmp_path / fmt), fmt).orderBy("pos").collect()
+        assert [(r["piece_id"], r["pos"], r["tok"], r["nll_u"]) for r in got] == [(1, 0, "a", 500_000), (1, 1, "b", 1_500_000)]
+
+
+def test_frequent_tokens_do_not_change_the_model(spark, monkeypatch):
+    few = tokens_of(spark, SF, "events")
+    want = {tuple(r) for r in ngram.fit(few).collect()}
+    for head in (1, 10, 10**9):
+        monkeypatch.setattr(ngram, "HEAD", head)
+        assert {tuple(r) for r in ngram.fit(few).collect()} == want

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import pytest
 from pyspark.sql import functions as F
 
 from tailaudit.operators import ngram, tail
@@ -21,16 +20,13 @@ def test_stream_equals_batch(spark, tmp_path):
     model = ngram.fit(t)
     grams = model.select(*ngram.GRAM, F.expr(ngram.loss_sql()).alias("nll_u"))
     source = live.read_events(spark, str(tmp_path / "in" / "*"), 1)
-    query = live.live_tail(source, grams).writeStream.format("memory").queryName("live_tail").outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
-    query.awaitTermination(300)
-    last = spark.sql("SELECT piece_id, max_by(tail, n) AS tail FROM live_tail GROUP BY piece_id")
+    last = live.live_tail(source, grams, str(tmp_path / "tails"))
+    assert len(list((tmp_path / "tails").glob("version-*"))) > 1
     batch = tail.top_k(ngram.score(t, model, "off > 0 AND " + tail.STRUCT), (64,))
     j = batch.join(last, "piece_id").collect()
-    assert len(j) == batch.count() and len(j) > 0
-    seen = {r["piece_id"]: set() for r in j}
-    for r in spark.sql("SELECT piece_id, tail FROM live_tail").collect():
-        seen[r["piece_id"]].add(round(r["tail"], 6))
-    assert all(round(r["top64"], 6) in seen[r["piece_id"]] for r in j)
+    assert len(j) == batch.count() > 0 and all(r["top64"] == r["tail"] for r in j)
+    live.keep_tails(grams, str(tmp_path / "tails"))(spark.createDataFrame([], live.TOKENS), 0)
+    assert live.tails_of(spark, str(tmp_path / "tails"), 0).count() == 0
 
 
 def test_windows_of_events(spark, tmp_path):
@@ -38,4 +34,7 @@ def test_windows_of_events(spark, tmp_path):
     source = live.read_events(spark, str(tmp_path / "in"))
     query = live.counts(live.deduplicated(source)).writeStream.format("memory").queryName("live_counts").outputMode("append").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "cp")).start()
     query.awaitTermination(300)
-    assert spark.table("live_counts").count() > 0 and pytest
+    got = {(r["start"].date(), r["event_type"]): r["n"] for r in spark.table("live_counts").collect()}
+    rows = spark.read.parquet(f"{SF}/events.parquet").groupBy(F.to_date("ts").alias("d"), "event_type").count().collect()
+    days = {d for d, _ in got}
+    assert got == {(r["d"], r["event_type"]): r["count"] for r in rows if r["d"] in days} and len(days) > 1
