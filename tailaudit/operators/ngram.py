@@ -43,8 +43,13 @@ def _counted(rows: DataFrame, counts: DataFrame, key: str, total: Column) -> Dat
 
 
 def fit(tokens: DataFrame, train: str = "is_member") -> DataFrame:
-    """Every trigram of `tokens` with its counts among the rows where `train` holds: h2, h1, tok, c3, c2, c1, d2, d1, total, vocab."""
-    grams = tokens.groupBy(*GRAM).agg(F.sum(F.when(F.expr(train), 1).otherwise(0)).alias("c3"))
+    """Every trigram of `tokens` with its counts among the rows where `train` holds: h2, h1, tok, c3, c2, c1, d2, d1, total, vocab.
+
+    Rows with a null token or context are not counted. Said here rather than left to each join's inference, it also
+    keeps the plans below the joins equal, so the trigrams are shuffled once.
+    """
+    known = " AND ".join(f"{c} IS NOT NULL" for c in GRAM)
+    grams = tokens.where(known).groupBy(*GRAM).agg(F.sum(F.when(F.expr(train), 1).otherwise(0)).alias("c3"))
     two = grams.groupBy("h1", "tok").agg(F.sum("c3").alias("c2"))
     one = two.groupBy("tok").agg(F.sum("c2").alias("c1"))
     after2 = grams.groupBy("h2", "h1").agg(F.sum("c3").alias("d2"))

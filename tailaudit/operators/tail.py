@@ -22,6 +22,14 @@ def top_k(losses: DataFrame, ks: tuple[int, ...] = KS, by: tuple[str, ...] = ("p
     return ranked.groupBy(*by).agg(*((F.floor(F.sum(F.when(F.col("r") <= k, F.col("nll_u"))) / F.sum(F.when(F.col("r") <= k, 1))) / 1e6).alias(f"{prefix}{k}") for k in ks))
 
 
+def class_tails(losses: DataFrame, ks: tuple[int, ...] = KS, content_k: int = 64) -> DataFrame:
+    """top_k of the structural losses for every k, and of the others for content_k, from one pass over the losses."""
+    order = Window.partitionBy("piece_id", "_s").orderBy(F.desc("nll_u"), "pos")
+    ranked = losses.select("piece_id", F.expr(STRUCT).alias("_s"), "nll_u", "pos").withColumn("r", F.row_number().over(order)).where(F.col("r") <= max(*ks, content_k))
+    mean = lambda cond: F.floor(F.sum(F.when(cond, F.col("nll_u"))) / F.sum(F.when(cond, 1))) / 1e6
+    return ranked.groupBy("piece_id").agg(*(mean(F.col("_s") & (F.col("r") <= k)).alias(f"top{k}") for k in ks), mean(~F.col("_s") & (F.col("r") <= content_k)).alias(f"content{content_k}"))
+
+
 def windowed(losses: DataFrame, windows: tuple[tuple[int, int], ...] = WINDOWS, q: float = 0.95) -> DataFrame:
     """The largest q-percentile over sliding windows (width, hop) of a piece's losses in order; one column each.
 
@@ -82,9 +90,9 @@ def baselines(losses: DataFrame) -> DataFrame:
 
 def piece_stat(tokens: DataFrame, losses: DataFrame, cues: bool = False, backward: DataFrame | None = None) -> DataFrame:
     """One row per piece: lengths, baselines and tails; with cues also windowed and hierarchical features."""
-    structural, content = losses.where(STRUCT), losses.where(f"NOT ({STRUCT})")
-    parts = [baselines(losses), top_k(structural), top_k(content, (64,), prefix="content")]
+    parts = [baselines(losses), class_tails(losses)]
     if cues:
+        structural = losses.where(STRUCT)
         parts += [windowed(structural), chunk_p95(structural), bar_top(structural, tokens)]
         if backward is not None:
             parts.append(top_k(backward.where(STRUCT), (64,), prefix="rev"))

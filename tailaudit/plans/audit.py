@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tailaudit.operators import debias, ngram, tail, tokens
-from tailaudit.sources.tables import load
+from tailaudit.sources.tables import load, spread
 
 METHODS = {"global_mean": "global_mean", "struct_mean": "struct_mean", "struct_tail_64": "top64", "content_only_64": "content64", "random": "noise"}
 
@@ -16,9 +16,9 @@ METHODS = {"global_mean": "global_mean", "struct_mean": "struct_mean", "struct_t
 def tokens_of(spark: SparkSession, sf_dir: str, rep: str, length: int | None = None, seed: int = 104729) -> DataFrame:
     """Token rows of one representation: documents, chars, events, orders or conversations."""
     if rep == "documents":
-        return tokens.text_lattice(tokens.pieces(load(spark, sf_dir, "documents").select("doc_id", "text", "source"), "doc_id", "source", seed), length=length or 1024)
+        return tokens.text_lattice(tokens.pieces(spread(load(spark, sf_dir, "documents").select("doc_id", "text", "source")), "doc_id", "source", seed), length=length or 1024)
     if rep == "chars":
-        return tokens.characters(tokens.pieces(load(spark, sf_dir, "documents").select("doc_id", "text", "source"), "doc_id", "source", seed), length=length or 2048)
+        return tokens.characters(tokens.pieces(spread(load(spark, sf_dir, "documents").select("doc_id", "text", "source")), "doc_id", "source", seed), length=length or 2048)
     if rep == "events":
         return tokens.event_lattice(load(spark, sf_dir, "events"), length or 1024, seed)
     if rep == "orders":

@@ -13,6 +13,16 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A plain scan over all cores if it is read in fewer splits than there are cores; the scan itself otherwise.
+
+    Tokenizing costs far more than moving a text, and a table of few row groups would be tokenized by as few tasks. A
+    table that fills the cluster is never shuffled here.
+    """
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(2 * cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def validate(df: DataFrame, schema: dict[str, str]) -> DataFrame:
     """The frame itself if it has these columns and types; an error that names the first fault otherwise."""
     have = dict(df.dtypes)

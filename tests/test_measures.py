@@ -166,6 +166,34 @@ def test_plans(spark):
     assert schemas and not any("n_chars" in s or "lang" in s for s in schemas)
 
 
+def test_trigrams_are_shuffled_once_and_nulls_are_not_counted(spark):
+    t = tokens_of(spark, SF, "documents")
+    model = ngram.fit(t)
+    model.collect()
+    known = "h2 IS NOT NULL AND h1 IS NOT NULL AND tok IS NOT NULL"
+    final = model._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    dealt = [line for line in final.splitlines() if re.search(r"Exchange hashpartitioning\(h2#\d+, h1#\d+, tok#\d+", line)]
+    assert len({line.rsplit("plan_id=", 1)[1] for line in dealt if "ReusedExchange" not in line}) == 1
+    assert any("ReusedExchange" in line for line in dealt)
+    gap = t.limit(50).withColumn("tok", F.when(F.col("pos") != 3, F.col("tok")))
+    assert gap.where("tok IS NULL").count() > 0
+    assert sorted(map(tuple, ngram.fit(gap, "true").collect())) == sorted(map(tuple, ngram.fit(gap.where(known), "true").collect()))
+
+
+def test_tails_of_both_classes_in_one_pass(spark):
+    draw = random.Random(8)
+    rows = [(p, i, 0, draw.choice(["bar", "pos", "content"]), draw.randint(0, 50)) for p in range(4) for i in range(p * 90)]
+    rows += [(7, i, 0, "content", 5) for i in range(3)]
+    df = spark.createDataFrame(rows, "piece_id bigint, pos int, chunk int, tclass string, nll_u bigint")
+    got = {r["piece_id"]: r for r in tail.class_tails(df).collect()}
+    struct = {r["piece_id"]: r for r in tail.top_k(df.where(tail.STRUCT)).collect()}
+    content = {r["piece_id"]: r for r in tail.top_k(df.where(f"NOT ({tail.STRUCT})"), (64,), prefix="content").collect()}
+    assert set(got) == {1, 2, 3, 7} and got[7]["top64"] is None
+    for p, r in got.items():
+        assert r["content64"] == content[p]["content64"]
+        assert p == 7 or all(r[f"top{k}"] == struct[p][f"top{k}"] for k in tail.KS)
+
+
 def test_split_shares():
     own = [eval(split.is_member(str(i))) for i in range(1276)]  # noqa: S307 - the same arithmetic in Python
     assert sum(own) == 962
