@@ -144,7 +144,8 @@ def bootstrap(scored: DataFrame, by: list[str], n_boot: int = 1000, seed: int =
     groups = scored.select("group_id").distinct().withColumn("gno", F.row_number().over(Window.orderBy("group_id")))
     inside = Window.partitionBy(*by, "group_id", "is_member").orderBy("piece_id", "score")
     rows = scored.join(F.broadcast(groups), "group_id").withColumns({"stratum": F.col("gno") * 2 + member, "slot": F.row_number().over(inside) - 1, "g": F.count(F.lit(1)).over(Window.partitionBy(*by, "group_id", "is_member"))})
-    slots = rows.select(*by, "stratum", "is_member", "slot", "g", F.explode(F.sequence(F.lit(0), F.lit(n_boot - 1)).cast("array<bigint>")).alias("b")).withColumn("take", F.expr(draw_sql(seed=seed)))
+    tasks = int(scored.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # the few rows before the explosion would be merged into one task
+    slots = rows.repartition(tasks, "stratum", "slot").select(*by, "stratum", "is_member", "slot", "g", F.explode(F.sequence(F.lit(0), F.lit(n_boot - 1)).cast("array<bigint>")).alias("b")).withColumn("take", F.expr(draw_sql(seed=seed)))
     taken = slots.join(rows.select(*by, "stratum", F.col("slot").alias("take"), "score"), [*by, "stratum", "take"]).select(*by, "b", "is_member", "score")
     keys = [*by, "b"]
     table = running_grouped(counts(taken, keys), keys)
