@@ -27,16 +27,19 @@ def _small(edges: DataFrame) -> DataFrame:
     return tied.unionByName(least.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
 
 
+def _stars(edges: DataFrame) -> bool:
+    """Whether every node that is tied to another one stands in that edge alone, so that the centres are the roots."""
+    end = lambda c, tied: F.struct(F.col(c).alias("node"), F.lit(tied).alias("tied"))
+    ends = edges.select(F.explode(F.array(end("a", 1), end("b", 0))).alias("e")).select("e.*")
+    seen = ends.groupBy("node").agg(F.sum("tied").alias("tied"), F.count(F.lit(1)).alias("n"))
+    return seen.where("tied > 0 AND n > 1").agg(F.count(F.lit(1))).first()[0] == 0
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node, root (the component's least node) for every node of an edge (a, b); bigint nodes, loops ignored."""
     now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    known = None
-    while True:
+    while not _stars(now):
         new = cut(_small(_large(now)))
-        mark = new.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         drop_cut(now)
         now = new
-        if tuple(mark) == known:
-            break
-        known = tuple(mark)
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import rolling, simhash
-from .common import cut, in_arrow, row_key
+from .common import cut, drop_cut, in_arrow, row_key
 from .components import components
 
 WIDTH = 5
@@ -137,7 +137,7 @@ def close_fingerprints(nodes: DataFrame) -> DataFrame:
 
 
 def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
-    """node, root of every set that is similar to another one; `marked` is what `sketched` returns for docs, read back."""
+    """node, root of every set that shares a key with another one; `marked` is what `sketched` returns for docs, read back."""
     nodes = marked.where("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("weight"), F.min("_key").alias("_key"))
     keyed = nodes.select("node", F.explode(F.slice("bands", 1, BANDS)).alias("key"))
     often = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.bit_xor(F.xxhash64("node")).alias("m")).where("c > 1")
@@ -145,30 +145,48 @@ def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
     shared = keyed.join(often, "key").select("node", F.xxhash64("c", "m").alias("key")).distinct()
     sketch = [F.element_at("bands", BANDS + 1 + i).alias(c) for i, c in enumerate(SKETCH)]
     rows = cut(shared.join(nodes.select("node", "n", "fp", "weight", "_key", *sketch), "node"))
-    facts = rows.groupBy("node").agg(F.first("fp").alias("fp"), F.first("_key").alias("_key"))
+    facts = cut(rows.groupBy("node").agg(F.first("fp").alias("fp"), F.first("_key").alias("_key")))
     rows = rows.drop("fp", "_key")
     # Only sets with a shared key are made again in full, from one row each.
     texts = _keyed(docs, text).join(facts.select("_key"), "_key", "left_semi").dropDuplicates(["_key"])
     sets = cut(whole(texts).join(facts.select("_key", "node"), "_key").select("node", "s"))
-    links = roots = state = None
+    links, roots = None, facts.select("node", F.col("node").alias("root"))
 
-    def joined(found: DataFrame) -> None:
-        nonlocal state, links, roots
+    def joined(found: DataFrame) -> bool:
+        """Adds the similar pairs among those found; components are merged by the links between their roots alone."""
+        nonlocal links, roots
         new = cut(similar(found.distinct(), sets))
+        if new.isEmpty():
+            drop_cut(new)
+            return False
         links = new if links is None else links.unionByName(new)
-        roots = cut(components(links))
-        degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("degree"))
-        known = roots.join(degree, "node", "left")
-        state = cut(rows.join(known, "node", "left").withColumns({"root": F.coalesce("root", "node"), "rank": F.coalesce("degree", F.lit(0))}).drop("degree"))
+        of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"_{c}"))
+        merged = components(new.join(of("a"), "a").join(of("b"), "b").select(*_pair("_a", "_b")))
+        roots = cut(roots.join(merged.select(F.col("node").alias("root"), F.col("root").alias("top")), "root", "left").select("node", F.coalesce("top", "root").alias("root")))
+        return True
+
+    def ranked() -> DataFrame:
+        degree = roots.select("node", F.lit(0).cast("bigint").alias("rank"))
+        if links is not None:
+            degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("rank"))
+        return cut(rows.join(roots, "node").join(degree, "node", "left").withColumn("rank", F.coalesce("rank", F.lit(0))))
 
     joined(close_fingerprints(facts))
+    state = ranked()
     for _ in range(HUB_ROUNDS):
         hubs = state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root", *SKETCH)).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
-        found = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n") & _near("", "h."))
-        joined(found.select(*_pair("node", "h.node")))
+        near = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n") & _near("", "h."))
+        if not joined(near.select(*_pair("node", "h.node"))):
+            break  # the same hubs would be compared again
+        drop_cut(state)
+        state = ranked()
     most = state.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("most"), F.count(F.lit(1)).alias("roots")).where("roots > 1")
     spread = state.select("key", "node", "n", "root", *SKETCH).join(most.select("key", F.col("most.root").alias("main")), "key")
     other = spread.where("root <> main").select("key", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "root", *SKETCH)))
     apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n") & _near("x_", "")
     joined(other.join(spread, "key").where(apart).select(*_pair("x_node", "node")))
+    roots = cut(roots)
+    for frame in (state, rows, facts, sets, links):
+        if frame is not None:
+            drop_cut(frame)
     return roots
