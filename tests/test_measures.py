@@ -284,3 +284,13 @@ def test_frequent_tokens_do_not_change_the_model(spark, monkeypatch):
     for head in (1, 10, 10**9):
         monkeypatch.setattr(ngram, "HEAD", head)
         assert {tuple(r) for r in ngram.fit(few).collect()} == want
+
+
+def test_running_sums_of_many_scores(spark):
+    """Bins do not move with the order in which tasks are merged: a plan that places them twice counts on that."""
+    n = 200_000
+    table = spark.range(0, n, 1, 16).select(F.lit("a").alias("g"), (F.col("id") * 7919 % n).cast("double").alias("score"), F.lit(1).alias("m"), F.lit(2).alias("q"))
+    first, second = (metrics.bounds(table.repartition(p), ["g"]).first()["bounds"] for p in (3, 13))
+    assert first == second and len(first) == metrics.BINS - 1
+    out = metrics.running(table.repartition(13), ["g"])
+    assert out.where("m_below = score AND q_below = 2 * score AND n_pos = 200000 AND n_neg = 400000").count() == n
