@@ -52,29 +52,31 @@ def live_tokens(events: DataFrame) -> DataFrame:
     """Lattice tokens with their contexts, made as events arrive.
 
     The state of a piece is its last event's time, its position and two tokens; events of a piece must arrive in order
-    of time, batch by batch.
+    of time, batch by batch. Inside a batch they are put in order, so a piece's events of one batch must fit a task.
     """
     gaps = tokens.GAPS
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         last, pos, h1, h2 = state.get if state.exists else (None, 0, tokens.START, tokens.START)
-        for rows in batches:
-            out = []
-            for ts, _, kind, value in sorted(rows[["ts", "event_id", "event_type", "value"]].itertuples(index=False, name=None), key=lambda r: (r[0], r[1])):
-                us = ts.value // 1000
-                made = [] if last is not None and us // 86_400_000_000 == last // 86_400_000_000 else [("BAR", True)]
-                minutes = 0 if last is None else (us - last) // 60_000_000
-                made.append((f"POS_{us % 86_400_000_000 // 7_200_000_000}", True))
-                made.append((f"TMP_{next((i for i, g in enumerate(gaps) if minutes < g), len(gaps))}", True))
-                made += [(f"TYP_{kind}", False)] if kind is not None else []
-                made += [(f"VAL_{min(15, int(value // 10))}", False)] if value is not None and value == value else []
-                last = us
-                for tok, structural in made:
-                    off = pos % 1024
-                    out.append((key[0], pos, off, tok, h1 if off >= 1 else tokens.START, h2 if off >= 2 else tokens.START, structural))
-                    h2, h1, pos = h1, tok, pos + 1
-            if out:
-                yield pd.DataFrame(out, columns=["piece_id", "pos", "off", "tok", "h1", "h2", "is_struct"])
+        columns = ["ts", "event_id", "event_type", "value"]
+        # A piece's rows may come in several slices, cut where an Arrow batch is full and in no order.
+        rows = [r for part in batches for r in part[columns].itertuples(index=False, name=None)]
+        out = []
+        for ts, _, kind, value in sorted(rows, key=lambda r: (r[0], r[1])):
+            us = ts.value // 1000
+            made = [] if last is not None and us // 86_400_000_000 == last // 86_400_000_000 else [("BAR", True)]
+            minutes = 0 if last is None else (us - last) // 60_000_000
+            made.append((f"POS_{us % 86_400_000_000 // 7_200_000_000}", True))
+            made.append((f"TMP_{next((i for i, g in enumerate(gaps) if minutes < g), len(gaps))}", True))
+            made += [(f"TYP_{kind}", False)] if kind is not None else []
+            made += [(f"VAL_{min(15, int(value // 10))}", False)] if value is not None and value == value else []
+            last = us
+            for tok, structural in made:
+                off = pos % 1024
+                out.append((key[0], pos, off, tok, h1 if off >= 1 else tokens.START, h2 if off >= 2 else tokens.START, structural))
+                h2, h1, pos = h1, tok, pos + 1
+        if out:
+            yield pd.DataFrame(out, columns=["piece_id", "pos", "off", "tok", "h1", "h2", "is_struct"])
         state.update((last, pos, h1, h2))
 
     return events.groupBy("user_id").applyInPandasWithState(step, TOKENS, "last bigint, pos bigint, h1 string, h2 string", "append", GroupStateTimeout.NoTimeout)

@@ -38,3 +38,19 @@ def test_windows_of_events(spark, tmp_path):
     rows = spark.read.parquet(f"{SF}/events.parquet").groupBy(F.to_date("ts").alias("d"), "event_type").count().collect()
     days = {d for d, _ in got}
     assert got == {(r["d"], r["event_type"]): r["count"] for r in rows if r["d"] in days} and len(days) > 1
+
+
+def test_pieces_cut_by_arrow_batches(spark, tmp_path):
+    """A piece's rows that come in several slices are ordered as a whole; a table of several files is one batch."""
+    from tailaudit.plans.more_workloads import w52
+
+    spark.read.parquet(f"{SF}/events.parquet").repartition(3, "event_id").sortWithinPartitions(F.desc("ts")).write.parquet(str(tmp_path / "events.parquet"))
+    t = tokens_of(spark, SF, "events")
+    batch = {r["piece_id"]: round(r["top64"], 6) for r in tail.top_k(ngram.score(t, ngram.fit(t), "off > 0 AND " + tail.STRUCT), (64,)).collect()}
+    most = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = {r["piece_id"]: r["tail"] for r in w52(spark, str(tmp_path)).collect()}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", most)
+    assert got == batch and len(got) > 1
