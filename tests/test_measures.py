@@ -294,3 +294,13 @@ def test_running_sums_of_many_scores(spark):
     assert first == second and len(first) == metrics.BINS - 1
     out = metrics.running(table.repartition(13), ["g"])
     assert out.where("m_below = score AND q_below = 2 * score AND n_pos = 200000 AND n_neg = 400000").count() == n
+
+
+def test_tails_do_not_read_positions(spark):
+    """Means and tails need the same columns of the token rows, so that a plan may share their exchange."""
+    t = tokens_of(spark, SF, "documents")
+    rows = ngram.score(t, ngram.fit(t))
+    tails = tail.class_tails(rows)
+    by_pos = tail.top_k(rows.where(tail.STRUCT), (64,)).withColumnRenamed("top64", "x")
+    assert tails.join(by_pos, "piece_id").where("top64 <> x").count() == 0
+    assert "pos" not in {c for c in re.findall(r"(\w+)#", tails._jdf.queryExecution().optimizedPlan().toString())}
