@@ -1,8 +1,10 @@
 from __future__ import annotations
 
 import pytest
+from pyspark.sql import functions as F
 
 from tailaudit.operators import blocks, ngram, tail, tokens
+from tailaudit.plans import more_workloads
 from tailaudit.plans.audit import audit
 
 ODD = [
@@ -35,6 +37,15 @@ def test_blocks_equal_token_rows(spark, monkeypatch, block):
     _same(tail.text_stat(texts), tail.piece_stat(toks, ngram.score(toks, ngram.fit(toks))))
 
 
+def test_scan_equals_token_rows(spark):
+    texts = tokens.pieces(spark.createDataFrame(ODD[:8], "doc_id bigint, source string, text string").withColumn("doc_id", F.col("doc_id") * 180), "doc_id", "source")
+    toks = tokens.text_lattice(texts)
+    rows = ngram.score_checkpoints(toks, ngram.fit(toks), list(more_workloads.WEIGHTS))
+    tops = tail.top_k(rows.where(tail.STRUCT), (64,), ("ckpt", "piece_id")).select("ckpt", "piece_id", "top64")
+    got = blocks.statistics(texts, "text", (64,), 64, more_workloads.WEIGHTS).select("ckpt", "piece_id", blocks.mean("top64").alias("top64"))
+    _same(got.where("top64 IS NOT NULL"), tops)
+
+
 def test_documents_are_not_dealt_as_token_rows(spark):
     plan = audit(spark, "/root/testdata/sf0.001", stored=False).stat._jdf.queryExecution().executedPlan().toString()
     assert "Generate" not in plan and "Join" not in plan
