@@ -1,5 +1,6 @@
 from __future__ import annotations
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -54,3 +55,18 @@ def test_documents_are_not_dealt_as_token_rows(spark):
 def test_no_texts(spark):
     docs = spark.createDataFrame([], "doc_id bigint, source string, text string")
     assert tail.text_stat(tokens.pieces(docs, "doc_id", "source")).count() == 0
+
+
+def test_keys_of_frequent_tokens_are_short_and_whole():
+    toks = [f"\tw{i * i // 9 % 40}" if i % 70 else f"\tr{i}" for i in range(3000)]
+    texts = pa.table([[1], ["a"], [True], ["x"], [" ".join(toks)]], schema=blocks.TEXTS)
+    words = [f"\tw{i}" for i in range(40)]
+    coded, plain = blocks.Block(texts, 1024, words), blocks.Block(texts, 1024, [])
+    for a, b, counts, same in zip(coded.keys, plain.keys, coded.counts, plain.counts, strict=True):
+        assert len(a) == len(b) and [sorted(c.tolist()) for c in counts] == [sorted(c.tolist()) for c in same]
+    size = [sum(len(blocks._pack_keys(k)) for k in made.keys[:2]) for made in (coded, plain)]
+    assert size[0] < 0.8 * size[1]
+    for keys in (*coded.keys, *plain.keys):
+        assert (blocks._unpack_keys(blocks._pack_keys(keys), len(keys)) == keys).all()
+        places, ends = blocks._dealt(keys, 7)
+        assert sorted(places.tolist()) == list(range(len(keys))) and ends[-1] == len(keys)
