@@ -1,11 +1,18 @@
-"""Connected components by alternating star contractions over a shared, checkpointed edge table."""
+"""Connected components: one task joins few edges, alternating star contractions over a shared edge table join many."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop_cut
+from .common import cut, drop_cut, trim
+
+#: Edges that one task joins by itself (some 100 MB); it steers the number of jobs alone, as both ways are exact.
+ALONE = 1_000_000
 
 
 def _both(edges: DataFrame) -> DataFrame:
@@ -35,9 +42,38 @@ def _stars(edges: DataFrame) -> bool:
     return seen.where("tied > 0 AND n > 1").agg(F.count(F.lit(1))).first()[0] == 0
 
 
+def _least(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Every node of the edges with its component's least one."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    i, j = at[: len(a)], at[len(a) :]
+    root = np.arange(len(nodes))
+    while len(i):
+        low = np.minimum(root[i], root[j])
+        np.minimum.at(root, root[i], low)
+        np.minimum.at(root, root[j], low)
+        while (root[root] != root).any():
+            root = root[root]
+        apart = root[i] != root[j]
+        i, j = i[apart], j[apart]
+    return nodes, nodes[root]
+
+
+def _alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    parts = [[x.column(c).to_numpy(zero_copy_only=False) for c in (0, 1)] for x in batches]
+    nodes, roots = _least(*(np.concatenate([np.zeros(0, np.int64), *(p[c] for p in parts)]) for c in (0, 1)))
+    del parts
+    for at in range(0, len(nodes), 1 << 16):
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[at : at + (1 << 16)]), pa.array(roots[at : at + (1 << 16)])], names=["node", "root"])
+    trim()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node, root (the component's least node) for every node of an edge (a, b); bigint nodes, loops ignored."""
     now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    if now.count() <= ALONE:
+        found = cut(now.coalesce(1).mapInArrow(_alone, "node bigint, root bigint"))
+        drop_cut(now)
+        return found
     while not _stars(now):
         new = cut(_small(_large(now)))
         drop_cut(now)

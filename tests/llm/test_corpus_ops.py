@@ -253,3 +253,21 @@ def test_block_max_wand_equals_exhaustive_scores(monkeypatch):
         assert {i for i, _ in index.search(words, index.lists)} == expect
         assert expect == set(index.possible(words)) or index.essential.isdisjoint(words)
         assert {i for i, _ in index.search(words, index.narrowed(index.possible(words)))} == expect
+
+
+def test_few_edges_take_one_task_and_the_same_roots(spark, monkeypatch):
+    import random
+
+    draw = random.Random(5)
+    edges = [(i, i + 1) for i in range(300)] + [(draw.randrange(1000, 1400), draw.randrange(1000, 1400)) for _ in range(180)] + [(-7, 2**62), (3, 3), (-7, -7)]
+    draw.shuffle(edges)
+    frame = spark.createDataFrame(edges, "a bigint, b bigint")
+    got = lambda: sorted((r["node"], r["root"]) for r in components.components(frame).collect())
+    empty = frame.where("a < -100")
+    assert components.components(empty).collect() == []
+    with monkeypatch.context() as few:
+        few.setattr(components, "_large", None)  # no contraction is asked for
+        alone = got()
+    assert dict(alone)[300] == 0 and dict(alone)[2**62] == -7 and 3 in dict(alone)
+    monkeypatch.setattr(components, "ALONE", -1)
+    assert got() == alone
