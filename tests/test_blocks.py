@@ -4,7 +4,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from tailaudit.operators import blocks, ngram, tail, tokens
+from tailaudit.operators import blocks, metrics, ngram, tail, tokens
 from tailaudit.plans import more_workloads
 from tailaudit.plans.audit import audit
 
@@ -70,3 +70,14 @@ def test_keys_of_frequent_tokens_are_short_and_whole():
         assert (blocks._unpack_keys(blocks._pack_keys(keys), len(keys)) == keys).all()
         places, ends = blocks._dealt(keys, 7)
         assert sorted(places.tolist()) == list(range(len(keys))) and ends[-1] == len(keys)
+
+
+def test_conversion_noise_is_stored_rate_by_rate(spark, monkeypatch):
+    monkeypatch.setattr(more_workloads, "RATES", (0.0, 0.05))
+    out = more_workloads.w43(spark, "/root/testdata/sf0.001")
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "Exchange" not in plan
+    toks = tokens.characters(tokens.pieces(more_workloads._bodies(spark, "/root/testdata/sf0.001", 0.05).where("reason IS NULL"), "piece_id", "group_id"))
+    direct = metrics.auc(more_workloads.tail_views(toks).withColumn("rate", F.lit(0.05)), ["rate", "view"])
+    assert out.count() == 8
+    _same(out.where("rate = 0.05"), direct)
