@@ -7,8 +7,11 @@ probability of 0.99997. Four bits of each min-hash go with a row, and a candidat
 is left out (at 0.8 fifteen are expected, s.d. 3.5: two pairs in a thousand at exactly 0.8 go, fewer above it). The
 intersection of the whole sets decides every other candidate.
 
-A bucket never emits all its pairs: its rows are compared with one hub, then with the most linked row, and only rows of
-different components are compared beyond that. Shingles are compared by 64-bit hashes.
+A bucket never compares all its pairs: its rows meet a hub, the row with the most company in all its buckets, and once
+more the next such row. What is left apart in shared buckets meets through its rarest shingles: sets at 0.8 share one so
+early in an order from rare to frequent that the rest of either can still make up the overlap, so rows whose own rare
+shingles use up what may differ are never brought together by the frequent ones. This step is exact. Shingles are
+compared by 64-bit hashes.
 
 Defined results: a text without words has the empty set, which equals any other empty set; a text of fewer than five
 words has its whole sequence as its one shingle; very long texts are hashed in slices; an empty table gives no links.
@@ -32,6 +35,8 @@ WIDTH = 5
 TENTHS = 8
 BANDS, ROWS, SLICE = 20, 4, 8192
 HUB_ROUNDS = 2
+#: The ratio of sizes that one class of sizes spans; it steers the work alone.
+CLASS = 1.03
 MOST_APART, SKETCH = 25, [f"s{i}" for i in range(BANDS * ROWS // 16)]
 U = np.uint64
 MULTIPLIERS = np.random.default_rng(20240301).integers(1, 2**63, BANDS * ROWS, dtype=np.int64).view(U) | U(1)
@@ -136,6 +141,36 @@ def close_fingerprints(nodes: DataFrame) -> DataFrame:
     return apart.unionByName(same)
 
 
+def _size_class(n: Column) -> Column:
+    return F.floor(F.ln(n.cast("double")) / F.ln(F.lit(CLASS)))
+
+
+def early(rows: DataFrame, roots: DataFrame, sets: DataFrame) -> DataFrame:
+    """Candidates (a, b) of different roots among the rows of buckets with several roots; none at 0.8 is missing.
+
+    In an order from rare to frequent, with `at` shingles before the first common one, a set of n shares at most n - at,
+    and must share 4/9 of both sizes; so the other one's size has an upper end. Each shingle's rows of its main root meet
+    the others alone, and these only within the classes of sizes that they can be similar to.
+    """
+    several = rows.join(roots, "node").groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+    nodes = rows.join(several, "key", "left_semi").select("node").distinct()
+    each = sets.join(nodes, "node", "left_semi").select("node", F.size("s").alias("n"), F.explode("s").alias("t"))
+    often = each.groupBy("t").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
+    order = each.join(often, "t").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("df", "t"))).alias("o"))
+    # Shingles of one set alone come before these; they meet none.
+    at = F.col("n") - F.col("k") + F.col("i")
+    front = order.select("node", "n", F.size("o").alias("k"), F.posexplode("o").alias("i", "x")).select("node", "n", at.alias("at"), F.col("x.t").alias("t")).where(F.col("at") * 10 <= F.col("n") * (10 - TENTHS))
+    front = cut(front.join(roots, "node"))
+    most = front.groupBy("t", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("t").agg(F.max(F.struct("c", "root")).alias("most"), F.count(F.lit(1)).alias("roots")).where("roots > 1")
+    spread = front.join(most.select("t", F.col("most.root").alias("main")), "t").withColumn("class", _size_class(F.col("n")))
+    low, high = F.ceil(F.col("n") * TENTHS / 10), F.floor((F.col("n") * 10 - F.col("at") * (10 + TENTHS)) / TENTHS)
+    other = spread.where("root <> main").select("t", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "at", "root")), low.alias("low"), high.alias("high")).where("low <= high")
+    other = other.select("t", *(f"x_{c}" for c in ("node", "n", "at", "root")), F.explode(F.sequence(_size_class(F.col("low")), _size_class(F.col("high")))).alias("class"))
+    enough = F.least(F.col("n") - F.col("at"), F.col("x_n") - F.col("x_at")) * (10 + TENTHS) >= (F.col("n") + F.col("x_n")) * TENTHS
+    apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n") & enough
+    return other.join(spread, ["t", "class"]).where(apart).select(*_pair("x_node", "node"))
+
+
 def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
     """node, root of every set that shares a key with another one; `marked` is what `sketched` returns for docs, read back."""
     nodes = marked.where("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("weight"), F.min("_key").alias("_key"))
@@ -165,28 +200,24 @@ def link(docs: DataFrame, marked: DataFrame, text: str = "text") -> DataFrame:
         roots = cut(roots.join(merged.select(F.col("node").alias("root"), F.col("root").alias("top")), "root", "left").select("node", F.coalesce("top", "root").alias("root")))
         return True
 
-    def ranked() -> DataFrame:
-        degree = roots.select("node", F.lit(0).cast("bigint").alias("rank"))
-        if links is not None:
-            degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("rank"))
-        return cut(rows.join(roots, "node").join(degree, "node", "left").withColumn("rank", F.coalesce("rank", F.lit(0))))
-
+    company = rows.join(rows.groupBy("key").agg(F.count(F.lit(1)).alias("c")), "key").groupBy("node").agg(F.sum("c").alias("rank"))
+    company = cut(company)
     joined(close_fingerprints(facts))
-    state = ranked()
     for _ in range(HUB_ROUNDS):
-        hubs = state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root", *SKETCH)).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
-        near = state.join(hubs.select("key", "h"), "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n") & _near("", "h."))
-        if not joined(near.select(*_pair("node", "h.node"))):
-            break  # the same hubs would be compared again
-        drop_cut(state)
-        state = ranked()
-    most = state.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("most"), F.count(F.lit(1)).alias("roots")).where("roots > 1")
-    spread = state.select("key", "node", "n", "root", *SKETCH).join(most.select("key", F.col("most.root").alias("main")), "key")
-    other = spread.where("root <> main").select("key", *(F.col(c).alias(f"x_{c}") for c in ("node", "n", "root", *SKETCH)))
-    apart = (F.col("x_root") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("x_node") < F.col("node"))) & _fit("x_n", "n") & _near("x_", "")
-    joined(other.join(spread, "key").where(apart).select(*_pair("x_node", "node")))
+        state = cut(rows.join(roots, "node").join(company, "node"))
+        hubs = cut(state.groupBy("key").agg(F.max(F.struct("rank", "weight", "node", "n", "root", *SKETCH)).alias("h"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("key", "h"))
+        near = state.join(hubs, "key").where((F.col("root") != F.col("h.root")) & _fit("n", "h.n") & _near("", "h."))
+        found = joined(near.select(*_pair("node", "h.node")))
+        met = company.join(hubs.select("h.node").distinct(), "node", "left_semi").select("node", F.lit(0).cast("bigint").alias("rank"))
+        rest = cut(company.join(met, "node", "left_anti").unionByName(met))
+        for frame in (state, hubs, company):
+            drop_cut(frame)
+        company = rest
+        if not found:
+            break
+    joined(early(rows, roots, sets))
     roots = cut(roots)
-    for frame in (state, rows, facts, sets, links):
+    for frame in (company, rows, facts, sets, links):
         if frame is not None:
             drop_cut(frame)
     return roots

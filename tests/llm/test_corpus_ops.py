@@ -151,6 +151,26 @@ def test_keep_one_equals_brute_force(spark, monkeypatch):
     assert simhash.keep_one(frame.limit(0)).count() == 0
 
 
+def test_near_copies_are_not_compared_pair_by_pair(spark, monkeypatch):
+    draw = random.Random(4)
+    words = ["w%d" % i for i in range(300)]
+    centre = [draw.choice(words) for _ in range(150)]
+    rows = [centre]
+    for _ in range(600):
+        copy = list(centre)
+        for at in draw.sample(range(150), draw.randint(1, 9)):
+            copy[at] = draw.choice(words)
+        rows.append(copy)
+    asked, similar = [], jaccard.similar
+    monkeypatch.setattr(jaccard, "similar", lambda pairs, sets: asked.append(pairs.count()) or similar(pairs, sets))
+    frame = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id bigint, text string")
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in rows]
+    near = [10 * len(sets[0] & s) >= 8 * len(sets[0] | s) for s in sets]
+    kept = {r["doc_id"] for r in simhash.keep_one(frame).collect()}
+    assert not any(near[i] for i in kept - {0}) and 200 < sum(near) < 450
+    assert sum(asked) < 10 * len(rows)
+
+
 def _remove_words(texts: list[str | None], window: int) -> list[tuple]:
     words = [WORD.findall(t or "") for t in texts]
     seen: dict[tuple, int] = {}
