@@ -1,5 +1,6 @@
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
@@ -72,6 +73,22 @@ def test_keys_of_frequent_tokens_are_short_and_whole():
         assert sorted(places.tolist()) == list(range(len(keys))) and ends[-1] == len(keys)
 
 
+def test_ranges_of_keys_are_shorter_and_whole():
+    draw = np.random.default_rng(5)
+    toks = [f"\tw{i}" for i in (draw.zipf(1.3, 60_000) % 3000).tolist()]
+    texts = pa.table([[1], ["a"], [True], ["x"], [" ".join(toks)]], schema=blocks.TEXTS)
+    keys = blocks.Block(texts, 1024, [f"\tw{i}" for i in range(2000)]).keys[0]
+    bounds = keys[: np.searchsorted(keys, blocks.HASHED)][np.arange(1, 50) * 500]
+    size = {}
+    for name, where in (("hash", None), ("range", bounds)):
+        places, ends = blocks._dealt(keys, 50, where)
+        assert sorted(places.tolist()) == list(range(len(keys))) and len(ends) == 51 and ends[-1] == len(keys)
+        parts = [keys[places[a:b]] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+        assert all((np.diff(p.astype(float)) > 0).all() for p in parts)
+        size[name] = sum(len(blocks._pack_keys(p)) for p in parts)
+    assert size["range"] < 0.9 * size["hash"]
+
+
 def test_conversion_noise_is_stored_rate_by_rate(spark, monkeypatch):
     monkeypatch.setattr(more_workloads, "RATES", (0.0, 0.05))
     out = more_workloads.w43(spark, "/root/testdata/sf0.001")
