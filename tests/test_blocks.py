@@ -53,6 +53,11 @@ def test_documents_are_not_dealt_as_token_rows(spark):
     assert "Generate" not in plan and "Join" not in plan
 
 
+def test_views_share_one_fit(spark):
+    plan = audit(spark, "/root/testdata/sf0.001").views()._jdf.queryExecution().optimizedPlan().toString()
+    assert "regr_" not in plan.lower() and "cov" not in plan.lower()
+
+
 def test_no_texts(spark):
     docs = spark.createDataFrame([], "doc_id bigint, source string, text string")
     assert tail.text_stat(tokens.pieces(docs, "doc_id", "source")).count() == 0
