@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tailaudit.functions import loss, normal, split
-from tailaudit.operators import audits, debias, decide, evt, fusion, graph, metrics, ngram, tail, tokens
+from tailaudit.operators import audits, debias, decide, evt, fusion, graph, metrics, ngram, resamples, tail, tokens
 from tailaudit.plans.audit import tokens_of
 from tailaudit.sources import losses as dumps
 
@@ -304,3 +304,46 @@ def test_tails_do_not_read_positions(spark):
     by_pos = tail.top_k(rows.where(tail.STRUCT), (64,)).withColumnRenamed("top64", "x")
     assert tails.join(by_pos, "piece_id").where("top64 <> x").count() == 0
     assert "pos" not in {c for c in re.findall(r"(\w+)#", tails._jdf.queryExecution().optimizedPlan().toString())}
+
+
+def test_draws_of_large_strata(spark):
+    """A slot's product passes 32 bits beyond 20,504 rows of a stratum; arrays and SQL draw the same."""
+    got = spark.range(4).selectExpr("id * 333 AS b", "41L AS stratum", "20000L + id * 3000000L AS slot", "9999999L AS g").withColumn("x", F.expr(metrics.draw_sql())).collect()
+    for r in got:
+        assert resamples.draws(r["b"], 41, r["slot"], r["slot"] + 1, r["g"], 11).tolist() == [r["x"]]
+    n = 42_000
+    scored = spark.range(n).selectExpr("'a' AS method", "id AS piece_id", "'g' AS group_id", "id % 2 = 0 AS is_member", "CAST(id * 7919 % 1000 AS DOUBLE) AS score")
+    row = metrics.bootstrap(scored, ["method"], 3).first()
+    ids = np.arange(n)
+    score = ids * 7919 % 1000
+    want = []
+    for b in range(3):
+        taken = [score[ids % 2 == 1 - m][resamples.draws(b, 2 + m, 0, n // 2, n // 2, 11)] for m in (0, 1)]
+        q, m = (np.bincount(t, minlength=1000) for t in taken)
+        want.append((m * (np.cumsum(q) - q / 2)).sum() / m.sum() / q.sum())
+    assert abs(row["auc_lo"] - np.quantile(want, 0.025)) < 2e-6 and abs(row["auc_hi"] - np.quantile(want, 0.975)) < 2e-6
+
+
+def test_resamples_by_rows(spark):
+    """Figures of resamples with ties, a group without a name and rows of no class, against the SQL of w28 in plain rows."""
+    draw = random.Random(3)
+    rows = [(i, draw.choice(["x", "y", "z", None]), draw.choice([True, True, False, None]), float(draw.randrange(40))) for i in range(600)]
+    scored = spark.createDataFrame([("a", *r) for r in rows], "method string, piece_id bigint, group_id string, is_member boolean, score double")
+    got = metrics.bootstrap(scored, ["method"], 50).first()
+    strata = {}
+    for i, g, member, s in sorted(r for r in rows if r[1] is not None and r[2] is not None):
+        strata.setdefault(("xyz".index(g) + 1) * 2 + member, []).append(s)
+    want = {c: [] for c in resamples.FIGURES}
+    for b in range(50):
+        pos, neg = ([s[resamples.draws(b, k, j, j + 1, len(s), 11)[0]] for k, s in strata.items() if k % 2 == c for j in range(len(s))] for c in (1, 0))
+        points = [(sum(x >= t for x in neg) / len(neg), sum(x >= t for x in pos) / len(pos)) for t in sorted({*pos, *neg}, reverse=True)]
+        want["auc"].append(sum((p > n) + (p == n) / 2 for p in pos for n in neg) / len(pos) / len(neg))
+        for a, c in ((0.01, "tpr_1"), (0.10, "tpr_10")):
+            want[c].append(max((t for f, t in points if f <= a), default=0.0))
+        area = 0.0
+        for (x0, y0), (x, y) in zip([(0.0, 0.0), *points], points, strict=False):
+            if x0 < 0.01:
+                area += (min(x, 0.01) - x0) * (y0 + (y if x <= 0.01 else y0 + (y - y0) * (0.01 - x0) / (x - x0))) / 2
+        want["pauc"].append(area)
+    for c, values in want.items():
+        assert abs(got[f"{c}_lo"] - np.quantile(values, 0.025)) < 2e-6 and abs(got[f"{c}_hi"] - np.quantile(values, 0.975)) < 2e-6
