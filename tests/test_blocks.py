@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tailaudit.operators import blocks, metrics, ngram, tail, tokens
-from tailaudit.plans import more_workloads
+from tailaudit.plans import more_workloads, workloads
 from tailaudit.plans.audit import audit
 
 ODD = [
@@ -103,3 +103,29 @@ def test_conversion_noise_is_stored_rate_by_rate(spark, monkeypatch):
     direct = metrics.auc(more_workloads.tail_views(toks).withColumn("rate", F.lit(0.05)), ["rate", "view"])
     assert out.count() == 8
     _same(out.where("rate = 0.05"), direct)
+
+
+def _totals(losses):
+    return losses.groupBy("piece_id").agg(F.count(F.lit(1)).alias("n"), F.sum("nll_u").alias("s"), F.max("nll_u").alias("m"))
+
+
+@pytest.mark.parametrize("block", [16 << 20, 20])
+def test_totals_equal_token_rows(spark, monkeypatch, block):
+    monkeypatch.setattr(blocks, "BLOCK", block)
+    texts = tokens.pieces(spark.createDataFrame(ODD, "doc_id bigint, source string, text string"), "doc_id", "source")
+    toks, lattice = tokens.text_lattice(texts, length=16), blocks.Lattice(texts, length=16)
+    got = ngram.score(lattice, ngram.fit(lattice)).totals().where("n_0 > 0")
+    _same(got.select("piece_id", F.col("n_0").alias("n"), F.col("sum_0").alias("s"), F.col("max_0").alias("m")), _totals(ngram.score(toks, ngram.fit(toks))))
+
+
+def test_token_losses_are_not_dealt_as_token_rows(spark):
+    plan = workloads.w10(spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "Join" not in plan
+
+
+def test_lattice_is_scored_by_its_own_model(spark):
+    texts = tokens.pieces(spark.createDataFrame(ODD, "doc_id bigint, source string, text string"), "doc_id", "source")
+    a, b = blocks.Lattice(texts), blocks.Lattice(texts, length=16)
+    for wrong in (lambda: ngram.score(a, ngram.fit(b)), lambda: ngram.fit(a, "train"), lambda: ngram.score(a, ngram.fit(a), tail.STRUCT)):
+        with pytest.raises(ValueError):
+            wrong()
