@@ -129,3 +129,28 @@ def test_lattice_is_scored_by_its_own_model(spark):
     for wrong in (lambda: ngram.score(a, ngram.fit(b)), lambda: ngram.fit(a, "train"), lambda: ngram.score(a, ngram.fit(a), tail.STRUCT)):
         with pytest.raises(ValueError):
             wrong()
+
+
+@pytest.mark.parametrize("block", [16 << 20, 20])
+def test_overlapping_windows_equal_token_rows(spark, monkeypatch, block):
+    """Both strides in one pass, each by its own model; texts of one piece are read one by one."""
+    monkeypatch.setattr(blocks, "BLOCK", block)
+    rows = [r for r in ODD if r[0] is not None and r != ODD[7]] + [(8 + i, "c", " ".join(f"w{j * j % (7 + i)}" for j in range(15 + 13 * i))) for i in range(6)]
+    texts = tokens.pieces(spark.createDataFrame(rows, "doc_id bigint, source string, text string"), "doc_id", "source")
+    toks = tokens.text_lattice(texts, length=16)
+    both = workloads.overlap(blocks.Lattice(texts, length=16), 16, 6)
+    got = ngram.score(both, ngram.fit(both)).totals()
+    for i, rows in enumerate((toks, workloads.overlap(toks, 16, 6))):
+        own = got.where(f"n_{i} > 0").select("piece_id", F.col(f"n_{i}").alias("n"), F.col(f"sum_{i}").alias("s"), F.col(f"max_{i}").alias("m"))
+        _same(own, _totals(ngram.score(rows, ngram.fit(rows))))
+    assert got.where("sum_0 <> sum_1").count() > 3
+
+
+def test_overlap_asks_once(spark):
+    plan = workloads.w11(spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "Join" not in plan and plan.count("FlatMapCoGroupsInArrow") == 1
+    toks = " ".join(f"\tw{i}" for i in (np.random.default_rng(5).zipf(1.3, 60_000) % 3000).tolist())
+    texts = pa.table([[1], ["a"], [True], ["x"], [toks]], schema=blocks.TEXTS)
+    one, two = blocks.Block(texts, 256, []), blocks.Block(texts, 256, [], (256, 128))
+    assert len(two.keys[0]) < 1.05 * len(one.keys[0])
+    assert sum(len(blocks._pack(c)) for x in two.counts for c in x) < 1.5 * sum(len(blocks._pack(c)) for x in one.counts for c in x)
