@@ -131,6 +131,19 @@ def test_lattice_is_scored_by_its_own_model(spark):
             wrong()
 
 
+def test_audit_uses_its_own_frames(spark, monkeypatch):
+    """The statistics of an audit come from the model and the losses that it holds, of documents too."""
+    seen = []
+    for name in ("fit", "score"):
+        monkeypatch.setattr(ngram, name, lambda *a, f=getattr(ngram, name), **k: seen.append(f(*a, **k)) or seen[-1])
+    monkeypatch.setattr(tail, "piece_stat", lambda *a, f=tail.piece_stat: seen.append(a[:2]) or f(*a))
+    a = audit(spark, "/root/testdata/sf0.001", stored=False)
+    model, losses, (toks, read) = seen
+    assert (a.tokens, a.model, a.losses) == (toks, model, losses) and read is losses and losses.model is model and model.lattice is toks
+    sums = losses.totals().join(a.stat, "piece_id")
+    assert sums.where("n_0 > 0").count() > 50 and sums.where("n_0 > 0 AND NOT (floor(sum_0 / n_0) / 1e6 <=> global_mean)").count() == 0
+
+
 @pytest.mark.parametrize("block", [16 << 20, 20])
 def test_overlapping_windows_equal_token_rows(spark, monkeypatch, block):
     """Both strides in one pass, each by its own model; texts of one piece are read one by one."""
